@@ -10,8 +10,11 @@ from pyspark.sql import DataFrame, SparkSession
 #: Query name -> module of this subpackage that holds it.
 HOME = {
     "op3_sentencepiece": "sentencepiece_codec",
+    "op4_media_columns": "media",
     "op5_personal_data": "pii",
+    "op6_language_id": "langid",
     "op9_source_mix": "mixing",
+    "op10_toxicity": "toxicity",
 }
 
 
