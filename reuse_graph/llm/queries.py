@@ -9,6 +9,8 @@ from pyspark.sql import DataFrame, SparkSession
 
 #: Query name -> module of this subpackage that holds it.
 HOME = {
+    "op1_ordinal_quality": "ordinal",
+    "op2_line_dedup": "linededup",
     "op3_sentencepiece": "sentencepiece_codec",
     "op4_media_columns": "media",
     "op5_personal_data": "pii",
