@@ -15,6 +15,7 @@ HOME = {
     "op4_media_columns": "media",
     "op5_personal_data": "pii",
     "op6_language_id": "langid",
+    "op7_embedding_neardup": "pq",
     "op9_source_mix": "mixing",
     "op10_toxicity": "toxicity",
 }
