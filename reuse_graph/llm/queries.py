@@ -16,6 +16,7 @@ HOME = {
     "op5_personal_data": "pii",
     "op6_language_id": "langid",
     "op7_embedding_neardup": "pq",
+    "op8_jaccard_join": "jaccard",
     "op9_source_mix": "mixing",
     "op10_toxicity": "toxicity",
 }
