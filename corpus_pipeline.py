@@ -1,11 +1,81 @@
-"""Five-stage corpus pipeline: language ID, line dedup, Jaccard join, source mix, SentencePiece."""
+"""Five-stage corpus pipeline: language ID, line dedup, n-gram Jaccard join, source mix, SentencePiece.
 
-STAGES = []
+Each stage takes (spark, docs, sf_dir) and returns a DataFrame; run() writes each result as Parquet to the shared
+folder and reads it again as the next stage's docs. All stages but the last return the columns of documents; the mix
+repeats a document as often as it takes it and cuts the last copy to the words taken.
+"""
+
+from __future__ import annotations
+
+from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
+
+from reuse_graph.llm import jaccard, langid, linededup, mixing, sentencepiece_codec
+from reuse_graph.llm.common import stage_table
+from reuse_graph.session import prepare
+
+#: Least share of the predicted language that a document needs to stay.
+LEAST_SCORE = 0.3
+
+
+def language_id(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Rejects what has no letters or no clear language; the rows kept are unchanged."""
+    prepare(spark)
+    model = langid.train(langid.train_split(docs))
+    kept = docs.columns
+    guessed = langid.predict(docs, model, keep=tuple(kept))
+    return guessed.filter((F.col("lang_pred") != langid.UNDETERMINED) & (F.col("score") >= LEAST_SCORE)).select(*kept)
+
+
+def line_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Removes repeated multi-line chunks; n_chars follows the text, a text that loses all is left empty."""
+    prepare(spark)
+    out = linededup.dedup_lines(docs)
+    columns = [F.length("text").cast("long").alias("n_chars") if c == "n_chars" else F.col(c) for c in docs.columns]
+    return out.select(*columns)
+
+
+def jaccard_join(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """One document of each linked group stays: the one that names the group."""
+    prepare(spark)
+    classes = jaccard.jaccard_join(docs, percent=80, width=5)
+    kept = classes.filter(F.col("doc_id") == F.col("component_id")).select("doc_id")
+    return docs.join(kept.hint("merge"), "doc_id", "left_semi").select(*docs.columns)
+
+
+def source_mix(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Whole copies of a document as often as the mix takes it, and one cut to the words of a last, partial take."""
+    prepare(spark)
+    taken = mixing.mix(docs).filter("taken > 0").select("doc_id", "size", "taken")
+    rows = docs.join(taken.hint("merge"), "doc_id")
+    copies = F.explode(F.sequence(F.lit(1).cast("long"), F.ceil(F.col("taken") / F.col("size"))))
+    rows = rows.withColumn("_copy", copies).withColumn("_words", F.least(F.col("size"), F.col("taken") - (F.col("_copy") - 1) * F.col("size")))
+    text = F.when(F.col("_words") < F.col("size"), mixing.first_words(F.col("text"), F.col("_words"))).otherwise(F.col("text"))
+    rows = rows.withColumn("text", text)
+    return rows.select(*[F.length("text").cast("long").alias("n_chars") if c == "n_chars" else F.col(c) for c in docs.columns])
+
+
+def sentencepiece(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Ids and digests of every row."""
+    prepare(spark)
+    encoded = sentencepiece_codec.encode_decode(docs)
+    return sentencepiece_codec.digests(encoded)
+
+
+STAGES = [
+    ("language_id", language_id),
+    ("line_dedup", line_dedup),
+    ("jaccard_join", jaccard_join),
+    ("source_mix", source_mix),
+    ("sentencepiece", sentencepiece),
+]
+
+#: The first stage's model and the tokenizer are beyond SQL.
 ORACLE_SQL = None
 
 
-def run(spark, sf_dir):
+def run(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
-    for _, stage in STAGES:
-        docs = stage(spark, docs, sf_dir)
-    return docs
+    for name, stage in STAGES[:-1]:
+        docs = stage_table(stage(spark, docs, sf_dir), f"pipeline-{name}")
+    return STAGES[-1][1](spark, docs, sf_dir)
