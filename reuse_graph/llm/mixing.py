@@ -26,6 +26,12 @@ def word_count(text: Column) -> Column:
     return F.coalesce(F.regexp_count(text, F.lit(WORD)), F.lit(0)).cast("long")
 
 
+def first_words(text: Column, n: Column) -> Column:
+    """The text up to the end of its n-th word (n > 0)."""
+    pieces = F.split(text, r"(?<=[^\x20\x09-\x0D])(?=[\x20\x09-\x0D])")  # each piece ends with one word
+    return F.array_join(F.slice(pieces, F.lit(1), n.cast("int")), "")
+
+
 def capped_targets(sources: DataFrame, max_repeats: float) -> DataFrame:
     """(source, source_size, weight) -> plus target. Closed form of repeated re-sharing: sources are capped in order
     of size/weight; with the first j capped, the rest share what is left in proportion to weight."""
