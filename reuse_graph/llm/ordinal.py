@@ -87,8 +87,9 @@ def train(docs: DataFrame, ratings: DataFrame, bound: int = 3_000, seed: int = 3
             got = [features_of(t) for t in pdf["text"]]
             yield pd.DataFrame({"grade": pdf["grade"].to_numpy(), "at": [a.astype(np.int32).tobytes() for a, _ in got], "x": [x.astype(np.float32).tobytes() for _, x in got]})
 
+    # About bound rows at most, whatever the input.
     rated = bounded_sample(ratings.filter("grade is not null").select("doc_id", F.col("grade").cast("int").alias("grade")), "doc_id", bound, seed)
-    rows = docs.select("doc_id", "text").join(rated, "doc_id").select("text", "grade").mapInPandas(run, "grade int, at binary, x binary").collect()
+    rows = docs.select("doc_id", "text").join(F.broadcast(rated), "doc_id").select("text", "grade").mapInPandas(run, "grade int, at binary, x binary").collect()
     features = [(np.frombuffer(r["at"], np.int32), np.frombuffer(r["x"], np.float32).astype(float)) for r in rows]
     return fit(features, np.array([r["grade"] for r in rows], dtype=np.int64))
 
