@@ -21,7 +21,7 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import bounded_sample, crc_of_id, read_table
+from .common import bounded_sample, crc_of_id, read_table, stage_table
 
 _WORD = re.compile(r"[^\W\d_]+")
 UNDETERMINED = "und"
@@ -37,63 +37,66 @@ def grams_of(word: str) -> Iterator[str]:
 
 
 class Backoff:
-    """Log-frequency tables of a fixed set of languages."""
+    """Log-frequency tables of a fixed set of languages: token -> row of a matrix, each row less its own mean."""
 
     def __init__(self, langs: list[str], words: dict[str, np.ndarray], grams: dict[str, np.ndarray]):
-        self.langs, k = langs, len(langs)
-        self.words = self._logs(words, k)
-        self.grams = self._logs_by_order(grams, k)
-
-    @staticmethod
-    def _logs(counts: dict[str, np.ndarray], k: int) -> dict[str, np.ndarray]:
-        total = np.sum(list(counts.values()), axis=0) if counts else np.zeros(k)
-        return {t: np.log((c + 0.5) / (total + 0.5 * len(counts) + 1)) for t, c in counts.items()}
-
-    def _logs_by_order(self, counts: dict[str, np.ndarray], k: int) -> dict[str, np.ndarray]:
-        out = {}
-        for n in ORDERS:
-            out |= self._logs({t: c for t, c in counts.items() if len(t) == n}, k)
-        return out
-
-    def word_scores(self, word: str) -> np.ndarray:
-        known = self.words.get(word)
-        if known is not None:
-            return known - known.mean()
-        # From each position the longest known n-gram speaks; shorter ones only where longer ones are unseen.
-        marked, total, i = f"<{word[:64]}>", np.zeros(len(self.langs)), 0
-        while i < len(marked):
+        self.langs = langs
+        self.words, self.word_rows = self._logs(words)
+        by_order = [self._logs({t: c for t, c in grams.items() if len(t) == n}) for n in ORDERS]
+        self.grams, rows = {}, []
+        for index, matrix in by_order:
+            base = sum(map(len, rows))
+            self.grams |= {t: base + i for t, i in index.items()}
+            rows.append(matrix)
+        self.gram_rows = np.concatenate(rows)
+
+    def _logs(self, counts: dict[str, np.ndarray]) -> tuple[dict[str, int], np.ndarray]:
+        if not counts:
+            return {}, np.zeros((0, len(self.langs)))
+        c = np.stack(list(counts.values()))
+        logs = np.log((c + 0.5) / (c.sum(axis=0) + 0.5 * len(c) + 1))
+        return {t: i for i, t in enumerate(counts)}, logs - logs.mean(axis=1, keepdims=True)
+
+    def backoff_grams(self, word: str) -> list[int]:
+        """From each position the longest known n-gram; shorter ones only where longer ones are unseen."""
+        marked, out, grams = f"<{word[:64]}>", [], self.grams
+        for i in range(len(marked)):
             for n in reversed(ORDERS):
-                g = self.grams.get(marked[i : i + n]) if i + n <= len(marked) else None
+                g = grams.get(marked[i : i + n])
                 if g is not None:
-                    total += g - g.mean()
+                    out.append(g)
                     break
-            i += 1
-        return total / 2
+        return out
+
+    def score_words(self, words: list[str]) -> np.ndarray:
+        out = np.zeros((len(words), len(self.langs)))
+        known = [self.words.get(w, -1) for w in words]
+        at = np.array(known, dtype=np.int64)
+        out[at >= 0] = self.word_rows[at[at >= 0]]
+        unseen = [i for i, k in enumerate(known) if k < 0]
+        found = [self.backoff_grams(words[i]) for i in unseen]
+        rows = np.repeat(np.array(unseen, dtype=np.int64), [len(f) for f in found])
+        np.add.at(out, rows, self.gram_rows[np.array([g for f in found for g in f], dtype=np.int64)] / 2)
+        return out
 
     def predictor(self):
         cache: dict[str, int] = {}
-        rows: list[np.ndarray] = []
-        state = {"matrix": np.zeros((0, len(self.langs)))}
+        state = {"matrix": np.zeros((4096, len(self.langs)))}
 
         def predict(text: str | None) -> tuple[str, float]:
             words = _WORD.findall(text.lower()) if text else []
             if not words or not self.langs:
                 return UNDETERMINED, 0.0
-            new = {w for w in words if w not in cache}
+            new = [w for w in dict.fromkeys(words) if w not in cache]
             if len(cache) + len(new) > CACHE:
                 cache.clear()
-                rows.clear()
-                new = set(words)
-            for w in sorted(new):
-                cache[w] = len(rows)
-                rows.append(self.word_scores(w))
-            if len(rows) > len(state["matrix"]) or not len(state["matrix"]):
-                grown = np.zeros((max(1024, 2 * len(rows)), len(self.langs)))
-                grown[: len(rows)] = rows
-                state["matrix"], state["filled"] = grown, len(rows)
-            elif new:
-                first = len(rows) - len(new)
-                state["matrix"][first : len(rows)] = rows[first:]
+                new = list(dict.fromkeys(words))
+            if new:
+                old, now = len(cache), len(cache) + len(new)
+                if now > len(state["matrix"]):
+                    state["matrix"] = np.concatenate([state["matrix"], np.zeros((2 * now - len(state["matrix"]), len(self.langs)))])
+                state["matrix"][old:now] = self.score_words(new)
+                cache.update(zip(new, range(old, now), strict=True))
             total = state["matrix"][np.fromiter(map(cache.__getitem__, words), np.int64, len(words))].sum(axis=0)
             best = int(np.argmax(total))
             z = np.exp((total - total[best]) / np.sqrt(len(words)))
@@ -102,33 +105,33 @@ class Backoff:
         return predict
 
 
-def _counts(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-    words: Counter = Counter()
-    grams: Counter = Counter()
-
-    def out():
-        rows = [(0, l, w, c) for (l, w), c in words.items()] + [(1, l, g, c) for (l, g), c in grams.items()]
-        words.clear()
-        grams.clear()
-        return pd.DataFrame(rows, columns=["kind", "lang", "token", "n"])
-
+def _word_counts(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
     for pdf in batches:
+        words: Counter = Counter()
         for text, lang in zip(pdf["text"], pdf["lang"], strict=True):
-            found = Counter(_WORD.findall((text or "").lower()))
-            for w, c in found.items():
+            for w, c in Counter(_WORD.findall((text or "").lower())).items():
                 if len(w) <= 64:
                     words[lang, w] += c
-                    for g in grams_of(w):
-                        grams[lang, g] += c
-        if len(words) + len(grams) > 300_000:
-            yield out()
-    yield out()
+        yield pd.DataFrame([(l, w, c) for (l, w), c in words.items()], columns=["lang", "token", "n"])
+
+
+def _gram_counts(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+    """Every distinct word of a language counts once in its n-grams, so frequent words do not drown the rest."""
+    for pdf in batches:
+        grams: Counter = Counter()
+        for lang, word in zip(pdf["lang"], pdf["token"], strict=True):
+            for g in grams_of(word):
+                grams[lang, g] += 1
+        yield pd.DataFrame([(l, g, c) for (l, g), c in grams.items()], columns=["lang", "token", "n"])
 
 
 def train(labelled: DataFrame, bound: int = 3_000, max_words: int = 60_000, max_grams: int = 60_000, seed: int = 5) -> Backoff:
     """labelled: (doc_id, text, lang). bound: about how many documents are read at most."""
     rows = bounded_sample(labelled.filter("text is not null and lang is not null").select("doc_id", "text", "lang"), "doc_id", bound, seed)
-    counts = rows.select("text", "lang").mapInPandas(_counts, "kind int, lang string, token string, n long").groupBy("kind", "lang", "token").agg(F.sum("n").alias("n"))
+    summed = lambda df, f: df.mapInPandas(f, "lang string, token string, n long").groupBy("lang", "token").agg(F.sum("n").alias("n"))
+    words = stage_table(summed(rows.select("text", "lang"), _word_counts), "langid-words")
+    grams = summed(words, _gram_counts)
+    counts = words.withColumn("kind", F.lit(0)).unionByName(grams.withColumn("kind", F.lit(1)))
     per_token = counts.groupBy("kind", "token").agg(F.sum("n").alias("total"), F.collect_list(F.struct("lang", "n")).alias("by_lang"))
     top = lambda kind, most: per_token.filter(F.col("kind") == kind).orderBy(F.desc("total"), "token").limit(most)
     picked = top(0, max_words).unionByName(top(1, max_grams)).collect()
