@@ -99,7 +99,8 @@ def train(docs: DataFrame, labels: DataFrame, label: str = "toxic", bound: int =
     known = labels.filter(F.col(label).isin(0, 1)).select("doc_id", label)
     n = {r[label]: r["n"] for r in known.groupBy(label).agg(F.count(F.lit(1)).alias("n")).collect()}
     part = F.when(F.col(label) == 1, bound / max(bound, n.get(1, 0))).otherwise(bound / max(bound, n.get(0, 0)))
-    rows = docs.select("doc_id", "text").join(known.filter(id_draw("doc_id", seed) < part), "doc_id")
+    picked = known.filter(id_draw("doc_id", seed) < part)  # about 2 * bound rows at most, whatever the input
+    rows = docs.select("doc_id", "text").join(F.broadcast(picked), "doc_id")
     got = featurise(rows, label).collect()
     y = np.array([r["label"] for r in got], dtype=np.float64)
     return fit_arrays([np.frombuffer(r["features"], dtype=np.int32) for r in got], y, n.get(1, 0) / max(1, sum(n.values())))
