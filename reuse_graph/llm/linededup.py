@@ -85,7 +85,7 @@ def repeated_chunks(docs: DataFrame) -> DataFrame:
     marked = stage_table(seen.join(repeats, ["h1", "h2"]), "line-marked")
     per_doc = marked.groupBy("doc_id").agg(F.collect_list("chunk").alias("marked"))
     # Byte comparison: rows meet by their bytes, so two different chunks under one hash form two classes.
-    bodies = texts.join(per_doc, "doc_id").mapInPandas(_bodies, OCCURRENCE + ", body binary")
+    bodies = texts.join(per_doc.hint("merge"), "doc_id").mapInPandas(_bodies, OCCURRENCE + ", body binary")
     classes = bodies.groupBy("h1", "h2", "body").agg(first).groupBy("h1", "h2").agg(F.count(F.lit(1)).alias("classes"), F.collect_list("first").alias("firsts"))
     clashes = stage_table(classes.filter("classes > 1").select("h1", "h2"), "line-clashes")
     # Where a hash stands for several byte strings nothing is removed under it (128-bit digests: not to be expected).
@@ -112,10 +112,9 @@ def dedup_lines(docs: DataFrame) -> DataFrame:
                 removed.append(lost)
             yield pdf[names].assign(text=texts, n_removed=removed)
 
-    joined = docs.join(gone, "doc_id", "left")
-    untouched = joined.filter("_gone is null").select(*names, F.lit(0).cast("long").alias("n_removed"))
+    joined = docs.join(gone.hint("merge"), "doc_id", "left")
     schema = ", ".join(f"`{n}` {t}" for n, t in docs.dtypes) + ", n_removed long"
-    return untouched.unionByName(joined.filter("_gone is not null").mapInPandas(rebuild, schema))
+    return joined.mapInPandas(rebuild, schema)
 
 
 def op2_line_dedup(spark, sf_dir: str) -> DataFrame:
