@@ -5,9 +5,9 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 
 from ..plans.network import infer_network
-from . import methods
+from . import experiments, methods, relational, streams
 
-_PARTS = [methods]
+_PARTS = [methods, experiments, streams, relational]
 
 
 def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
