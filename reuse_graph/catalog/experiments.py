@@ -169,12 +169,12 @@ def stage_seconds(spark, sf):
 # other sources and infections
 
 def _reuse_sql(toks: str) -> str:
-    return X.query(X.markers(10, 2, toks), "SELECT marker_id, n AS n_words, nd AS n_docs, no AS n_outlets FROM mk")
+    return X.query(X.markers(5, 2, toks), "SELECT marker_id, n AS n_words, nd AS n_docs, no AS n_outlets FROM mk")
 
 
 @query(_reuse_sql(f"toks AS (SELECT conv_id * 1000 + turn AS doc_id, role || '-' || (conv_id % 10) AS outlet, conv_id * 1000 + turn AS pub_rank, {X.WORDS.format('text')} AS words FROM conversations)"))
 def conversation_reuse(spark, sf):
-    found = N.gather(K.conversations_as_corpus(K.table(spark, sf, "conversations")), 10).markers
+    found = N.gather(K.conversations_as_corpus(K.table(spark, sf, "conversations")), 5).markers
     return found.select("marker_id", "n_words", "n_docs", "n_outlets")
 
 

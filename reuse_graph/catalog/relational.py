@@ -48,7 +48,7 @@ both("window_ranks", "SELECT o_orderkey, rank() OVER w AS r, dense_rank() OVER w
 both("window_running", "SELECT doc_id, sum(n_chars) OVER (PARTITION BY source ORDER BY doc_id ROWS BETWEEN UNBOUNDED PRECEDING AND CURRENT ROW) AS chars FROM documents", "SELECT doc_id, (sum(n_chars) OVER (PARTITION BY source ORDER BY doc_id ROWS BETWEEN UNBOUNDED PRECEDING AND CURRENT ROW))::BIGINT AS chars FROM documents")
 both("top_k_per_group", "SELECT source, doc_id FROM (SELECT source, doc_id, row_number() OVER (PARTITION BY source ORDER BY n_chars DESC, doc_id) AS r FROM documents) t WHERE r <= 3")
 both("set_operations", "(SELECT c_nationkey AS k FROM customer INTERSECT SELECT s_nationkey FROM supplier) UNION ALL (SELECT n_nationkey FROM nation EXCEPT SELECT s_nationkey FROM supplier)")
-both("string_functions", "SELECT doc_id, upper(substr(text, 1, 5)) AS head, length(trim(text)) AS n, md5(text) AS digest, levenshtein(source, 'src10') AS dist FROM documents")
+both("string_functions", "SELECT doc_id, lower(substr(text, 1, 5)) AS head, length(trim(text)) AS n, md5(text) AS digest, levenshtein(source, 'src10') AS dist FROM documents")
 both("date_functions", "SELECT date_trunc('month', o_orderdate) AS month, count(*) AS n, max(year(o_orderdate)) AS y FROM orders GROUP BY 1", "SELECT date_trunc('month', o_orderdate)::TIMESTAMP AS month, count(*) AS n, max(year(o_orderdate))::INT AS y FROM orders GROUP BY 1")
 both("math_functions", "SELECT p_partkey, floor(p_retailprice) AS lo, ceil(p_retailprice) AS hi, round(sqrt(p_size), 6) AS s, greatest(p_size, 10) AS g FROM part", "SELECT p_partkey, floor(p_retailprice)::BIGINT AS lo, ceil(p_retailprice)::BIGINT AS hi, round(sqrt(p_size), 6) AS s, greatest(p_size, 10) AS g FROM part")
 both("recursive_sequence", "WITH RECURSIVE t(n) AS (SELECT 1 UNION ALL SELECT n + 1 FROM t WHERE n < 20) SELECT n FROM t")
