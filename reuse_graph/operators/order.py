@@ -22,10 +22,11 @@ def marker_order(markers: DataFrame, min_words: int, strategy: str = "seed_index
         hit = a.join(b, (F.col("a.n_words") > F.col("b.n_words")) & is_subarray(F.col("b.words"), F.col("a.words")))
         return hit.select(F.col("a.marker_id").alias("upper"), F.col("b.marker_id").alias("lower"))
     windows = m.withColumn("at", F.explode(F.sequence(F.lit(0), (F.col("n_words") - min_words).cast("int"))))
-    windows = windows.select(F.col("marker_id").alias("upper"), F.col("n_words").alias("n_upper"), "at", F.xxhash64(F.slice("words", F.col("at") + 1, min_words)).alias("fp"), "words")
+    windows = windows.select(F.col("marker_id").alias("upper"), F.col("n_words").alias("n_upper"), "at", F.xxhash64(F.slice("words", F.col("at") + 1, min_words)).alias("fp"))
     heads = m.select(F.col("marker_id").alias("lower"), F.col("n_words").alias("n_lower"), F.xxhash64(F.slice("words", 1, min_words)).alias("fp"), F.col("words").alias("w"))
     fits = (F.col("n_upper") > F.col("n_lower")) & (F.col("at") + F.col("n_lower") <= F.col("n_upper"))
-    candidates = windows.join(heads, "fp").filter(fits)
+    # Windows travel as fingerprints; the longer marker's words join the few pairs that meet.
+    candidates = windows.join(heads, "fp").filter(fits).join(m.select(F.col("marker_id").alias("upper"), "words"), "upper")
     same = F.slice("words", (F.col("at") + 1).cast("int"), F.col("n_lower").cast("int")) == F.col("w")
     if strategy == "seed_index":
         return candidates.filter(same).select("upper", "lower").distinct()
