@@ -14,6 +14,7 @@ from __future__ import annotations
 import re
 from collections.abc import Iterator
 from functools import lru_cache
+from itertools import chain
 
 import numpy as np
 import pandas as pd
@@ -50,8 +51,15 @@ class ChunkTable:
     def clear(self) -> None:
         self.code: dict[str, int] = {}
         self.decoded: list[str] = []
-        self.ids: list[np.ndarray] = []
-        self.flat, self.start, self.length = np.zeros(0, np.int32), np.zeros(0, np.int64), np.zeros(0, np.int64)
+        self.flat, self.used = np.zeros(1 << 16, np.int32), 0
+        self.start, self.length = np.zeros(1 << 14, np.int64), np.zeros(1 << 14, np.int64)
+
+    def forget(self, entries: int, used: int) -> None:
+        """Drop the newest entries, down to a former size."""
+        for c in list(self.code)[entries:]:
+            del self.code[c]
+        del self.decoded[entries:]
+        self.used = used
 
     def segment(self, chunks: list[str]) -> list[list[int]]:
         # The library puts one mark in front of what it is given, which stands for the chunk's first mark.
@@ -63,32 +71,39 @@ class ChunkTable:
 
     def add(self, chunks: list[str]) -> None:
         ids = self.segment(chunks)
-        for c, i, t in zip(chunks, ids, self.text_of(ids), strict=True):
-            self.code[c] = len(self.ids)
-            self.ids.append(np.asarray(i, dtype=np.int32))
-            self.decoded.append(t)
-        self.length = np.array([len(x) for x in self.ids], dtype=np.int64)
-        self.start = np.cumsum(self.length) - self.length
-        self.flat = np.concatenate(self.ids)
+        n, old = np.fromiter(map(len, ids), np.int64, len(ids)), len(self.decoded)
+        new, total = old + len(ids), self.used + int(n.sum())
+        if new > len(self.length):
+            self.start, self.length = (np.concatenate([x, np.zeros(2 * new - len(x), np.int64)]) for x in (self.start, self.length))
+        if total > len(self.flat):
+            self.flat = np.concatenate([self.flat, np.zeros(2 * total - len(self.flat), np.int32)])
+        self.flat[self.used : total] = np.fromiter(chain.from_iterable(ids), np.int32, total - self.used)
+        self.length[old:new], self.start[old:new] = n, self.used + np.cumsum(n) - n
+        self.decoded += self.text_of(ids)
+        self.code.update(zip(chunks, range(old, new), strict=True))
+        self.used = total
 
     def encode(self, texts: list[str]) -> list[tuple[np.ndarray, str]]:
         cut = [_CHUNK.findall(MARK + t.replace(" ", MARK)) if t else [] for t in texts]
-        new = {c for chunks in cut for c in chunks if c not in self.code}
+        new = set().union(*cut) - self.code.keys()
         if len(self.code) + len(new) > MAX_CHUNKS:
             self.clear()
-            new = {c for chunks in cut for c in chunks}
+            new = set().union(*cut)
+        long = [c for c in new if len(c) > LONG]
         if new:
-            self.add(sorted(new))
+            self.add(sorted(new.difference(long)))
+        held, used = len(self.decoded), self.used
+        if long:
+            self.add(sorted(long))
         out = []
         for chunks in cut:
             codes = np.fromiter(map(self.code.__getitem__, chunks), dtype=np.int64, count=len(chunks))
             n = self.length[codes]
-            total = int(n.sum())
-            at = np.repeat(self.start[codes] - (np.cumsum(n) - n), n) + np.arange(total)
-            ids = np.append(self.flat[at], np.int32(self.end)).astype(np.int32)
+            at = np.repeat(self.start[codes] - (np.cumsum(n) - n), n) + np.arange(int(n.sum()))
+            ids = np.append(self.flat[at], np.int32(self.end))
             out.append((ids, "".join(map(self.decoded.__getitem__, codes.tolist()))[1:]))
-        if any(len(c) > LONG for c in new):  # long chunks seldom come again
-            self.clear()
+        if long:  # they seldom come again
+            self.forget(held, used)
         return out
 
 
