@@ -13,6 +13,7 @@ from ..plans import network as N
 from ..sources import corpus as K
 from ..stages import forced_seconds, staged
 from . import sql as X
+from .methods import PAGE_HOST, PAGE_TEXT
 
 QUERIES: dict = {}
 SQL: dict[str, str] = {}
@@ -168,17 +169,17 @@ def stage_seconds(spark, sf):
 
 # other sources and infections
 
-def _reuse_sql(toks: str) -> str:
-    return X.query(X.markers(5, 2, toks), "SELECT marker_id, n AS n_words, nd AS n_docs, no AS n_outlets FROM mk")
+def _reuse_sql(toks: str, n: int) -> str:
+    return X.query(X.markers(n, 2, toks), "SELECT marker_id, n AS n_words, nd AS n_docs, no AS n_outlets FROM mk")
 
 
-@query(_reuse_sql(f"toks AS (SELECT conv_id * 1000 + turn AS doc_id, role || '-' || (conv_id % 10) AS outlet, conv_id * 1000 + turn AS pub_rank, {X.WORDS.format('text')} AS words FROM conversations)"))
+@query(_reuse_sql(f"toks AS (SELECT conv_id * 1000 + turn AS doc_id, role || '-' || (conv_id % 10) AS outlet, conv_id * 1000 + turn AS pub_rank, {X.WORDS.format('text')} AS words FROM conversations)", 5))
 def conversation_reuse(spark, sf):
     found = N.gather(K.conversations_as_corpus(K.table(spark, sf, "conversations")), 5).markers
     return found.select("marker_id", "n_words", "n_docs", "n_outlets")
 
 
-@query()
+@query(_reuse_sql(f"toks AS (SELECT page_id AS doc_id, {PAGE_HOST} AS outlet, page_id AS pub_rank, {X.WORDS.format(PAGE_TEXT)} AS words FROM pages)", 10))
 def page_reuse(spark, sf):
     found = N.gather(K.pages_as_corpus(K.table(spark, sf, "pages")), 10).markers
     return found.select("marker_id", "n_words", "n_docs", "n_outlets")

@@ -102,25 +102,25 @@ def english_subset(spark, sf):
     return K.documents_as_corpus(K.table(spark, sf, "documents"), lang="en").agg(F.count(F.lit(1)).alias("docs"), F.sum(F.size("words")).alias("total_words"))
 
 
-_PAGE = "html"
+PAGE_TEXT = "html"
 for _tag in ("script", "style", "nav", "footer"):
-    _PAGE = rf"regexp_replace({_PAGE}, '<{_tag}\b.*?</{_tag}>', ' ', 'gis')"
-_PAGE = f"regexp_replace({_PAGE}, '<!--.*?-->', ' ', 'gs')"
-_PAGE = f"""regexp_replace({_PAGE}, '<div class="ad".*?</div>', ' ', 'gis')"""
-_PAGE = rf"regexp_replace({_PAGE}, '<head\b.*?</head>', ' ', 'gis')"
-_PAGE = f"regexp_replace({_PAGE}, '<[^>]*>', ' ', 'gs')"
+    PAGE_TEXT = rf"regexp_replace({PAGE_TEXT}, '<{_tag}\b.*?</{_tag}>', ' ', 'gis')"
+PAGE_TEXT = f"regexp_replace({PAGE_TEXT}, '<!--.*?-->', ' ', 'gs')"
+PAGE_TEXT = f"""regexp_replace({PAGE_TEXT}, '<div class="ad".*?</div>', ' ', 'gis')"""
+PAGE_TEXT = rf"regexp_replace({PAGE_TEXT}, '<head\b.*?</head>', ' ', 'gis')"
+PAGE_TEXT = f"regexp_replace({PAGE_TEXT}, '<[^>]*>', ' ', 'gs')"
 for _e, _m in (("&lt;", "<"), ("&gt;", ">"), ("&quot;", '"'), ("&nbsp;", " "), ("&copy;", "©"), ("&middot;", "·"), ("&amp;", "&")):
-    _PAGE = f"replace({_PAGE}, '{_e}', '{_m}')"
-_PAGE = rf"trim(regexp_replace({_PAGE}, '[ \t\r\n]+', ' ', 'g'))"
-_HOST = "regexp_extract(url, '^[a-z]+://([^/:]+)', 1)"
+    PAGE_TEXT = f"replace({PAGE_TEXT}, '{_e}', '{_m}')"
+PAGE_TEXT = rf"trim(regexp_replace({PAGE_TEXT}, '[ \t\r\n]+', ' ', 'g'))"
+PAGE_HOST = "regexp_extract(url, '^[a-z]+://([^/:]+)', 1)"
 
 
-@query(f"SELECT page_id AS doc_id, {_HOST} AS outlet, {_PAGE} AS text FROM pages")
+@query(f"SELECT page_id AS doc_id, {PAGE_HOST} AS outlet, {PAGE_TEXT} AS text FROM pages")
 def page_text(spark, sf):
     return K.plain_pages(K.table(spark, sf, "pages"))
 
 
-@query(f"SELECT {_HOST} AS outlet, count(*) AS pages FROM pages GROUP BY 1")
+@query(f"SELECT {PAGE_HOST} AS outlet, count(*) AS pages FROM pages GROUP BY 1")
 def page_outlets(spark, sf):
     return K.plain_pages(K.table(spark, sf, "pages")).groupBy("outlet").agg(F.count(F.lit(1)).alias("pages"))
 
