@@ -11,10 +11,12 @@ n; linked sets share at least one. The pivot of an anchor is the least set that
 its anchors' pivots, and most sets, having no anchor in common with any, enter none.
 
 Equal sets are one node. A region yields a spanning forest of its links, never pairs; within a region sets already
-connected are not compared again, so a large group of near copies costs about one pass around its centre. A region of
-more than REGION_LIMIT sets is cut into chunks that are joined pairwise as separate groups.
+connected are not compared again, so a large group of near copies costs about one pass around its centre. Sets first meet in one
+home region each; regions of which all sets are connected by then need no second look, the others are joined with all
+their sets. A region of more than REGION_LIMIT sets is cut into chunks that are joined pairwise as separate groups.
 
-Three narrow scans of the texts (sketch and signatures, anchors, contents of the sets in regions).
+Narrow scans of the texts give sketch and signatures, anchors, and the sets of the regions of either round; no text is
+shuffled.
 
 Defined results: a set is the distinct shingles of ``width`` words, with fewer words the whole sequence as one; a text
 that is null or has no words has the empty set, size 0, and is linked with nothing; equal non-empty sets are linked;
@@ -24,6 +26,7 @@ repeated rows are rows of their own; extra columns are dropped.
 from __future__ import annotations
 
 import hashlib
+import zlib
 from collections.abc import Iterator
 from fractions import Fraction
 
@@ -37,17 +40,17 @@ from pyspark.sql import functions as F
 from .common import read_table, stage_table
 from .components import UnionFind, components
 
-SKETCH_BITS, SKETCH_BLOCK, FAN_IN = 18, 1 << 12, 64
+SKETCH_BITS, SKETCH_BLOCK, FAN_IN = 22, 1 << 16, 64
 REGION_LIMIT, LEAF, PIVOTS, MOST_DEPTH = 3_000, 64, 6, 12
 _M = [np.uint64(x) for x in (0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F, 0x165667B19E3779F9, 0x27D4EB2F165667C5, 0x85EBCA77C2B2AE63, 0xD6E8FEB86659FD93, 0xA0761D6478BD642F, 0xE7037ED1A0B428DB)]
-SIGNED = "doc_id long, n long, a long, b long, part int, block int, counts binary"
-ANCHOR = "s long, a long, b long"
-CONTENT = "a long, b long, node long, members binary"
+EMBED_BITS = 8
+SIGNED = "doc_id long, n long, a long, b long, embedded binary, part int, block int, counts binary"
+WANTED_BITS = 22
 
 
 class WordHash(dict):
     def __missing__(self, word: bytes) -> int:
-        if len(self) > 300_000:
+        if len(self) > 500_000:
             self.clear()
         self[word] = h = xxhash.xxh64_intdigest(word)
         return h
@@ -75,34 +78,51 @@ def _bucket(members: np.ndarray) -> np.ndarray:
     return (members >> np.uint64(64 - SKETCH_BITS)).astype(np.int64)
 
 
+def embedded(members: np.ndarray) -> bytes | None:
+    """Counts by hash class. Least counts add up to at least the intersection, so distances here never exceed the
+    Jaccard distance. None where a count leaves its byte: such a set is near everything."""
+    count = np.bincount((members >> np.uint64(64 - EMBED_BITS)).astype(np.int64), minlength=1 << EMBED_BITS)
+    return count.astype(np.uint8).tobytes() if count.max() < 256 else None
+
+
 def _sign(width: int):
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        hashes, counts = WordHash(), np.zeros(1 << SKETCH_BITS, dtype=np.int64)
+        hashes, counts = WordHash(), np.zeros(1 << SKETCH_BITS, dtype=np.int32)
         for pdf in batches:
             sets = [shingle_set(t, hashes, width) for t in pdf["text"]]
             if sets:
                 counts += np.bincount(_bucket(np.concatenate(sets)), minlength=1 << SKETCH_BITS)
             sig = [signature(s) for s in sets]
-            yield pd.DataFrame({"doc_id": pdf["doc_id"].to_numpy(), "n": [len(s) for s in sets], "a": [s[0] for s in sig], "b": [s[1] for s in sig], "part": -1, "block": -1, "counts": None})
-        blocks = counts.reshape(-1, SKETCH_BLOCK)
-        yield pd.DataFrame({"doc_id": 0, "n": 0, "a": 0, "b": 0, "part": TaskContext.get().partitionId() % FAN_IN, "block": np.arange(len(blocks)), "counts": [x.tobytes() for x in blocks]})
+            yield pd.DataFrame({"doc_id": pdf["doc_id"].to_numpy(), "n": [len(s) for s in sets], "a": [s[0] for s in sig], "b": [s[1] for s in sig], "embedded": [embedded(s) for s in sets], "part": -1, "block": -1, "counts": None})
+        blocks = counts.astype(np.int64).reshape(-1, SKETCH_BLOCK)
+        yield pd.DataFrame({"doc_id": 0, "n": 0, "a": 0, "b": 0, "embedded": None, "part": TaskContext.get().partitionId() % FAN_IN, "block": np.arange(len(blocks)), "counts": [_packed(x) for x in blocks]})
 
     return run
 
 
+def _packed(counts: np.ndarray) -> bytes:
+    return zlib.compress(counts.astype(np.int64).tobytes(), 1)
+
+
+def _unpacked(packed: bytes) -> np.ndarray:
+    return np.frombuffer(zlib.decompress(packed), np.int64)
+
+
 def _sum_blocks(pdf: pd.DataFrame) -> pd.DataFrame:
-    total = np.sum([np.frombuffer(c, np.int64) for c in pdf["counts"]], axis=0)
-    return pd.DataFrame({"part": [0], "block": [int(pdf["block"].iat[0])], "counts": [total.tobytes()]})
+    total = np.zeros(SKETCH_BLOCK, dtype=np.int64)
+    for c in pdf["counts"]:
+        total += _unpacked(c)
+    return pd.DataFrame({"part": [0], "block": [int(pdf["block"].iat[0])], "counts": [_packed(total)]})
 
 
 def shingle_sketch(signed: DataFrame) -> np.ndarray:
-    """Counts of all shingles by hash class, summed in two levels: an array of fixed size."""
+    """Counts of all shingles by hash class, summed in two levels: an array of fixed size (2**SKETCH_BITS)."""
     rows = signed.filter("block >= 0").select("part", "block", "counts")
     for keys in (["part", "block"], ["block"]):
         rows = rows.groupBy(*keys).applyInPandas(_sum_blocks, "part int, block int, counts binary")
-    total = np.zeros((1 << SKETCH_BITS) // SKETCH_BLOCK * SKETCH_BLOCK, dtype=np.int64).reshape(-1, SKETCH_BLOCK)
-    for r in rows.collect():  # 64 rows of 32 kB
-        total[r["block"]] = np.frombuffer(r["counts"], np.int64)
+    total = np.zeros((1 << SKETCH_BITS) // SKETCH_BLOCK * SKETCH_BLOCK, dtype=np.int32).reshape(-1, SKETCH_BLOCK)
+    for r in rows.collect():  # 64 rows, at most 512 kB each
+        total[r["block"]] = np.minimum(_unpacked(r["counts"]), np.iinfo(np.int32).max)
     return total.ravel()
 
 
@@ -111,7 +131,7 @@ def anchors_of(members: np.ndarray, counts: np.ndarray, percent: int) -> np.ndar
     if n == 0:
         return members
     k = n - (percent * n + 99) // 100 + 1
-    return members[np.lexsort((members, counts[_bucket(members)]))[:k]]
+    return members[np.argsort(counts[_bucket(members)], kind="stable")[:k]]  # members come sorted by hash
 
 
 class Region:
@@ -200,7 +220,10 @@ class Region:
 def _region_links(percent: int):
     def run(pdf: pd.DataFrame) -> pd.DataFrame:
         pdf = pdf.drop_duplicates("node")
-        region = Region(pdf["node"].tolist(), [np.frombuffer(m, np.uint64) for m in pdf["members"]], percent)
+        nodes = pdf["node"].tolist()
+        region = Region(nodes, [np.frombuffer(m, np.uint64) for m in pdf["members"]], percent)
+        for node, known in zip(nodes, pdf["known"].tolist(), strict=True):
+            region.forest.union(node, known)
         region.join(np.arange(len(pdf)))
         edges = region.forest.edges()
         return pd.DataFrame({"u": [e[0] for e in edges], "v": [e[1] for e in edges]}, dtype="int64")
@@ -208,57 +231,111 @@ def _region_links(percent: int):
     return run
 
 
+def _region_survivors(percent: int):
+    def run(pdf: pd.DataFrame) -> pd.DataFrame:
+        pdf = pdf.drop_duplicates("node").sort_values("n")
+        n, known = pdf["n"].to_numpy(), pdf["known"].to_numpy()
+        free = np.array([e is None for e in pdf["embedded"]])
+        x = np.stack([np.frombuffer(e, np.uint8) if e is not None else np.zeros(1 << EMBED_BITS, np.uint8) for e in pdf["embedded"]])
+        near = np.zeros(len(pdf), dtype=bool)
+        # In order of size: only sets up to 100/percent as large can be linked.
+        last = np.searchsorted(n, n * 100 // percent, side="right")
+        for i in range(len(pdf)):
+            j = slice(i + 1, last[i])
+            if i + 1 >= last[i]:
+                continue
+            most = np.minimum(x[j], x[i]).sum(axis=1, dtype=np.int64)
+            hit = (100 * most >= percent * (n[i] + n[j] - most)) | free[j] | free[i]
+            if hit.any():
+                near[i] = True
+                near[j] |= hit
+        return pdf[near][["pivot", "node"]]
+
+    return run
+
+
+def placed_in_chunks(members: DataFrame, limit: int) -> DataFrame:
+    """A region in one piece is one group (i, j); in k chunks, every two chunks are a group."""
+    sizes = members.groupBy("pivot").agg(F.ceil(F.count(F.lit(1)) / limit).cast("int").alias("chunks"))
+    placed = members.join(sizes, "pivot").withColumn("mine", F.pmod(F.xxhash64("node"), F.col("chunks")).cast("int"))
+    placed = placed.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("chunks") - 1)))
+    return placed.select("pivot", F.least("mine", "other").alias("i"), F.greatest("mine", "other").alias("j"), "node", "known")
+
+
+def join_regions(members: DataFrame, content: DataFrame, percent: int, limit: int) -> DataFrame:
+    """members (pivot, node, known), content (node, members) -> forest edges (u, v). known: a node it is connected to."""
+    return placed_in_chunks(members, limit).join(content, "node").groupBy("pivot", "i", "j").applyInPandas(_region_links(percent), "u long, v long")
+
+
+def wanted_bits(nodes: DataFrame) -> np.ndarray:
+    """Bitmap of fixed size that holds the ids of nodes: it only spares work, an exact join follows."""
+    bit = F.shiftrightunsigned(F.xxhash64(F.col("node").cast("long")), 64 - WANTED_BITS)
+    rows = nodes.select(bit.alias("bit")).groupBy((F.col("bit") % 64).alias("block")).agg(F.collect_set("bit").alias("bits")).collect()
+    out = np.zeros(1 << WANTED_BITS, dtype=bool)
+    for r in rows:
+        out[np.array(r["bits"], dtype=np.int64)] = True
+    return out
+
+
 def jaccard_join(docs: DataFrame, percent: int = 85, width: int = 4, region_limit: int = REGION_LIMIT) -> DataFrame:
     """(doc_id, text) -> (doc_id, n_shingles, component_id): documents link when 100 |A and B| >= percent |A or B|."""
-    texts = docs.select("doc_id", "text")
+    spark, texts = docs.sparkSession, docs.select("doc_id", "text")
     signed = stage_table(texts.mapInPandas(_sign(width), SIGNED), "jaccard-signed")
-    counts = docs.sparkSession.sparkContext.broadcast(shingle_sketch(signed))
+    counts = spark.sparkContext.broadcast(shingle_sketch(signed))
     rows = signed.filter("block < 0").select("doc_id", "n", "a", "b")
+    rows_embedded = signed.filter("block < 0").select(F.col("doc_id").alias("node"), "n", "embedded")
     nodes = stage_table(rows.filter("n > 0").groupBy("a", "b").agg(F.min("doc_id").alias("node")), "jaccard-nodes")
 
     def anchors(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         hashes, seen = WordHash(), set()
         for pdf in batches:
-            s, a, b, n = [], [], [], []
+            s, a, n = [], [], []
             for text in pdf["text"]:
                 members = shingle_set(text, hashes, width)
                 key = signature(members)
                 if len(members) and key not in seen:
                     seen.add(key)
-                    found = anchors_of(members, counts.value, percent)
-                    s.append(found.view(np.int64))
+                    s.append(anchors_of(members, counts.value, percent).view(np.int64))
                     a.append(key[0])
-                    b.append(key[1])
-                    n.append(len(found))
+                    n.append(len(s[-1]))
             if len(seen) > 200_000:
                 seen.clear()
             if s:
-                yield pd.DataFrame({"s": np.concatenate(s), "a": np.repeat(np.array(a), n), "b": np.repeat(np.array(b), n)})
-
-    anchor = texts.mapInPandas(anchors, ANCHOR)
-    least, most = F.min(F.struct("a", "b")), F.max(F.struct("a", "b"))
-    cells = anchor.groupBy("s").agg(least.alias("pivot"), most.alias("last")).filter("pivot <> last").drop("last")
-    entered = anchor.join(cells, "s").select(F.col("pivot.a").alias("pa"), F.col("pivot.b").alias("pb"), "a", "b").distinct()
-    entered = stage_table(entered, "jaccard-entered")  # a pivot is a member of its own region
-    sizes = entered.groupBy("pa", "pb").agg(F.ceil(F.count(F.lit(1)) / region_limit).cast("int").alias("chunks"))
-    wanted = entered.select("a", "b").distinct().join(nodes, ["a", "b"]).select(F.col("node").alias("doc_id"))
-
-    def contents(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        hashes = WordHash()
-        for pdf in batches:
-            sets = [shingle_set(t, hashes, width) for t in pdf["text"]]
-            sig = [signature(s) for s in sets]
-            yield pd.DataFrame({"a": [s[0] for s in sig], "b": [s[1] for s in sig], "node": pdf["doc_id"].to_numpy(), "members": [s.tobytes() for s in sets]})
-
-    content = texts.join(wanted.hint("merge"), "doc_id", "left_semi").mapInPandas(contents, CONTENT).dropDuplicates(["a", "b"])
-    content = stage_table(content, "jaccard-content")
-    placed = entered.join(sizes, ["pa", "pb"]).withColumn("mine", F.pmod(F.xxhash64("a", "b"), F.col("chunks")).cast("int"))
-    # Region in one piece: a single group. In k chunks: a group for every two chunks.
-    other = F.explode(F.sequence(F.lit(0), F.col("chunks") - 1))
-    placed = placed.withColumn("other", other).select("pa", "pb", F.least("mine", "other").alias("i"), F.greatest("mine", "other").alias("j"), "a", "b")
-    grouped = placed.join(content, ["a", "b"]).select("pa", "pb", "i", "j", "node", "members")
-    edges = grouped.groupBy("pa", "pb", "i", "j").applyInPandas(_region_links(percent), "u long, v long")
-    linked = components(edges).withColumnRenamed("component", "root")
+                yield pd.DataFrame({"s": np.concatenate(s), "a": np.repeat(np.array(a), n)})
+
+    anchor = texts.mapInPandas(anchors, "s long, a long")
+    cells = anchor.groupBy("s").agg(F.min("a").alias("pivot"), F.max("a").alias("last")).filter("pivot < last").drop("last")
+    entered = anchor.join(cells, "s").select("pivot", "a").distinct()  # a pivot is a member of its own region
+    # a is the first half of a set's signature: should two sets share it, they meet in a region of their own.
+    twins = nodes.groupBy("a").agg(F.count(F.lit(1)).alias("n")).filter("n > 1").select(F.col("a").alias("pivot"), "a")
+    members = stage_table(entered.unionByName(twins).join(nodes.select("a", "node"), "a").select("pivot", "node").distinct(), "jaccard-members")
+    # Windows in the embedding: members without a possible partner in a region leave it before any set is moved.
+    small = rows_embedded.join(members.select("node").distinct(), "node", "left_semi")
+    looked = placed_in_chunks(members.withColumn("known", F.col("node")), region_limit).join(small, "node")
+    members = looked.groupBy("pivot", "i", "j").applyInPandas(_region_survivors(percent), "pivot long, node long").distinct()
+    members = stage_table(members, "jaccard-survivors")
+    home = members.groupBy("node").agg(F.min("pivot").alias("pivot"))
+    bit = F.shiftrightunsigned(F.xxhash64("doc_id"), 64 - WANTED_BITS).alias("bit")
+
+    def content_of(nodes: DataFrame) -> DataFrame:
+        """(node, members): the sets of some nodes, made anew from their texts; a few more may come along."""
+        wanted = spark.sparkContext.broadcast(wanted_bits(nodes))
+
+        def contents(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+            hashes = WordHash()
+            for pdf in batches:
+                pdf = pdf[wanted.value[pdf["bit"].to_numpy()]]
+                yield pd.DataFrame({"node": pdf["doc_id"].to_numpy(), "members": [shingle_set(t, hashes, width).tobytes() for t in pdf["text"]]})
+
+        return texts.select("doc_id", "text", bit).mapInPandas(contents, "node long, members binary")
+
+    first = components(join_regions(home.withColumn("known", F.col("node")), content_of(home), percent, region_limit))
+    first = stage_table(first, "jaccard-first")
+    labelled = members.join(first, "node", "left").select("pivot", "node", F.coalesce("component", "node").alias("known"))
+    apart = labelled.groupBy("pivot").agg(F.min("known").alias("lo"), F.max("known").alias("hi")).filter("lo < hi").select("pivot")
+    open_regions = stage_table(labelled.join(apart, "pivot", "left_semi"), "jaccard-open")
+    edges = join_regions(open_regions, content_of(open_regions), percent, region_limit)
+    linked = components(edges.unionByName(first.select(F.col("node").alias("u"), F.col("component").alias("v")))).withColumnRenamed("component", "root")
     named = nodes.join(linked, "node", "left").select("a", "b", F.coalesce("root", "node").alias("component_id"))
     full = rows.filter("n > 0").join(named, ["a", "b"]).select("doc_id", F.col("n").alias("n_shingles"), "component_id")
     return full.unionByName(rows.filter("n = 0").select("doc_id", F.col("n").alias("n_shingles"), F.col("doc_id").alias("component_id")))
