@@ -46,6 +46,7 @@ _M = [np.uint64(x) for x in (0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F, 0x165667B19
 EMBED_BITS = 8
 SIGNED = "doc_id long, n long, a long, b long, embedded binary, part int, block int, counts binary"
 WANTED_BITS = 22
+PAIRS_AT_ONCE = 4_096
 
 
 class WordHash(dict):
@@ -231,25 +232,54 @@ def _region_links(percent: int):
     return run
 
 
+def _near_rows(group: np.ndarray, node: np.ndarray, n: np.ndarray, found: list, percent: int) -> np.ndarray:
+    """Rows that may have a partner in their group. Rows come by group and size, so row i is compared with i + 1,
+    i + 2 and so on for all i at once, until i leaves its group or the sizes differ too much for a link."""
+    free = np.array([e is None for e in found], dtype=bool)
+    x = np.zeros((len(found), 1 << EMBED_BITS), np.uint8)
+    held = np.flatnonzero(~free)
+    if len(held):
+        x[held] = np.frombuffer(b"".join(found[i] for i in held), np.uint8).reshape(len(held), -1)
+    near, active, step = np.zeros(len(found), dtype=bool), np.arange(len(found)), 1
+    while True:
+        active = active[active + step < len(found)]
+        j = active + step
+        active = active[(group[active] == group[j]) & (percent * n[j] <= 100 * n[active])]
+        if not len(active):
+            return near
+        for i in np.array_split(active, len(active) // PAIRS_AT_ONCE + 1):
+            j = i + step
+            most = np.minimum(x[i], x[j]).sum(axis=1, dtype=np.int64)
+            hit = ((100 * most >= percent * (n[i] + n[j] - most)) | free[i] | free[j]) & (node[i] != node[j])
+            near[i[hit]] = near[j[hit]] = True
+        step += 1
+
+
 def _region_survivors(percent: int):
-    def run(pdf: pd.DataFrame) -> pd.DataFrame:
-        pdf = pdf.drop_duplicates("node").sort_values("n")
-        n, known = pdf["n"].to_numpy(), pdf["known"].to_numpy()
-        free = np.array([e is None for e in pdf["embedded"]])
-        x = np.stack([np.frombuffer(e, np.uint8) if e is not None else np.zeros(1 << EMBED_BITS, np.uint8) for e in pdf["embedded"]])
-        near = np.zeros(len(pdf), dtype=bool)
-        # In order of size: only sets up to 100/percent as large can be linked.
-        last = np.searchsorted(n, n * 100 // percent, side="right")
-        for i in range(len(pdf)):
-            j = slice(i + 1, last[i])
-            if i + 1 >= last[i]:
+    """Over rows sorted by (pivot, i, j, n): many small groups are looked at in one go; a group that a batch cuts off
+    waits for the next one. Groups are bounded (placed_in_chunks), so is what waits."""
+
+    def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        def survivors(rows: pd.DataFrame) -> pd.DataFrame:
+            near = _near_rows(numbered(rows), rows["node"].to_numpy(), rows["n"].to_numpy(), rows["embedded"].tolist(), percent)
+            return rows.loc[near, ["pivot", "node"]]
+
+        def numbered(rows: pd.DataFrame) -> np.ndarray:
+            keys = rows[["pivot", "i", "j"]].to_numpy()
+            return np.concatenate([[0], np.cumsum((keys[1:] != keys[:-1]).any(axis=1))])
+
+        waits = None
+        for pdf in batches:
+            rows = pdf if waits is None else pd.concat([waits, pdf], ignore_index=True)
+            if not len(rows):
                 continue
-            most = np.minimum(x[j], x[i]).sum(axis=1, dtype=np.int64)
-            hit = (100 * most >= percent * (n[i] + n[j] - most)) | free[j] | free[i]
-            if hit.any():
-                near[i] = True
-                near[j] |= hit
-        return pdf[near][["pivot", "node"]]
+            group = numbered(rows)
+            cut = int(np.searchsorted(group, group[-1]))
+            waits = rows.iloc[cut:].reset_index(drop=True)
+            if cut:
+                yield survivors(rows.iloc[:cut])
+        if waits is not None and len(waits):
+            yield survivors(waits)
 
     return run
 
@@ -311,8 +341,9 @@ def jaccard_join(docs: DataFrame, percent: int = 85, width: int = 4, region_limi
     members = stage_table(entered.unionByName(twins).join(nodes.select("a", "node"), "a").select("pivot", "node").distinct(), "jaccard-members")
     # Windows in the embedding: members without a possible partner in a region leave it before any set is moved.
     small = rows_embedded.join(members.select("node").distinct(), "node", "left_semi")
-    looked = placed_in_chunks(members.withColumn("known", F.col("node")), region_limit).join(small, "node")
-    members = looked.groupBy("pivot", "i", "j").applyInPandas(_region_survivors(percent), "pivot long, node long").distinct()
+    looked = placed_in_chunks(members.withColumn("known", F.col("node")), region_limit).drop("known").join(small, "node")
+    looked = looked.repartition("pivot", "i", "j").sortWithinPartitions("pivot", "i", "j", "n")
+    members = looked.mapInPandas(_region_survivors(percent), "pivot long, node long").distinct()
     members = stage_table(members, "jaccard-survivors")
     home = members.groupBy("node").agg(F.min("pivot").alias("pivot"))
     bit = F.shiftrightunsigned(F.xxhash64("doc_id"), 64 - WANTED_BITS).alias("bit")
