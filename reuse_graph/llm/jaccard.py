@@ -333,7 +333,7 @@ def jaccard_join(docs: DataFrame, percent: int = 85, width: int = 4, region_limi
             if s:
                 yield pd.DataFrame({"s": np.concatenate(s), "a": np.repeat(np.array(a), n)})
 
-    anchor = texts.mapInPandas(anchors, "s long, a long")
+    anchor = stage_table(texts.mapInPandas(anchors, "s long, a long"), "jaccard-anchors")
     cells = anchor.groupBy("s").agg(F.min("a").alias("pivot"), F.max("a").alias("last")).filter("pivot < last").drop("last")
     entered = anchor.join(cells, "s").select("pivot", "a").distinct()  # a pivot is a member of its own region
     # a is the first half of a set's signature: should two sets share it, they meet in a region of their own.
