@@ -4,6 +4,7 @@ import re
 import zlib
 
 import numpy as np
+import pandas as pd
 import pytest
 from pyspark.sql import functions as F
 
@@ -338,3 +339,29 @@ def test_toxicity(spark):
     assert all(0 <= r["score"] <= 1 for r in odd)
     empty = toxicity.train(docs, docs.limit(0).select("doc_id", "toxic"))
     assert toxicity.score(docs, empty).filter("predicted <> 0").count() == 0
+
+
+def test_region_windows_keep_every_possible_partner():
+    rng = np.random.default_rng(5)
+    base = [rng.integers(0, 1 << 63, 40, dtype=np.uint64) * np.uint64(2) for _ in range(12)]
+    rows = []
+    for node in range(150):
+        members = np.unique(np.concatenate([base[node % 12][rng.random(40) < 0.97], rng.integers(0, 1 << 63, int(rng.integers(0, 3)), dtype=np.uint64)]))
+        rows.append((int(rng.integers(0, 20)), 0, 0, node, len(members), jaccard.embedded(members) if node % 29 else None, members))
+    rows.sort(key=lambda r: (*r[:3], r[4]))
+    rows = pd.DataFrame(rows, columns=["pivot", "i", "j", "node", "n", "embedded", "members"])
+    must = set()
+    for _, region in rows.groupby("pivot"):
+        for x in region.itertuples():
+            for y in region.itertuples():
+                inter = len(np.intersect1d(x.members, y.members))
+                if x.node != y.node and 100 * inter >= 85 * (x.n + y.n - inter):
+                    must.add((x.pivot, x.node))
+    assert must
+    kept = None
+    for size in (1, 7, 150):  # groups cut by batches make no difference
+        batches = (rows.iloc[k : k + size].drop(columns="members") for k in range(0, len(rows), size))
+        got = {(int(p), int(n)) for out in jaccard._region_survivors(85)(batches) for p, n in out.itertuples(index=False)}
+        assert must <= got and (kept is None or got == kept)
+        kept = got
+    assert list(jaccard._region_survivors(85)(iter([rows.iloc[:0]]))) == []
