@@ -28,9 +28,9 @@ def language_id(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def line_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Removes repeated multi-line chunks; n_chars follows the text, a text that loses all is left empty."""
+    """Removes repeated runs of two or more lines; n_chars follows the text, a text that loses all is left empty."""
     prepare(spark)
-    out = linededup.dedup_lines(docs)
+    out = linededup.dedup_passages(docs)
     columns = [F.length("text").cast("long").alias("n_chars") if c == "n_chars" else F.col(c) for c in docs.columns]
     return out.select(*columns)
 

@@ -1,15 +1,20 @@
-"""Line dedup: content-defined chunks of lines; multi-line chunks that repeat anywhere are removed after byte comparison.
+"""Line dedup: every run of two or more lines that was seen before, anywhere, is removed after byte comparison.
 
-A rolling hash over the last WINDOW line hashes ends a chunk where it falls in a fixed class, so boundaries follow the
-content and survive lines inserted or removed elsewhere; a chunk ends after MOST_LINES lines at the latest. Of chunks
-of at least two lines with equal bytes, the first (least document id, then position) stays and all others go, also
-within one document. Chunks of one line are never touched.
+A run of lines repeats exactly if each pair of neighbouring lines in it repeats, so pairs decide: an occurrence of a
+pair that is not its first (least document id, then position) takes both its lines away, also within one document. That
+finds whole passages up to their last shared line, however short and wherever they start. A line that only repeats
+alone, without a neighbour, is never touched, and the first occurrence of every line stays.
 
-Three narrow scans of the texts; between them only (hash, document, position) rows and, for repeated chunks, their
-bytes are shuffled. Equal bytes collapse map-side, so a chunk held by a third of all rows is no hot task.
+Three narrow scans of the texts, which are shuffled once; otherwise only (hash, document, position) rows and, for
+repeated pairs, their bytes are shuffled. Equal bytes collapse map-side, so a pair held by a third of all rows is no
+hot task.
 
-Defined results: null texts stay null, empty texts stay empty, a text that loses everything becomes empty; rows with
-equal ids and equal texts count as repeats of each other only through their chunks; all input columns are kept.
+``dedup_lines`` is the coarser form by content-defined chunks, which no query uses: a rolling hash over the last WINDOW
+line hashes ends a chunk where it falls in a fixed class, or after MOST_LINES lines; of equal chunks of at least two
+lines the first stays. It leaves the parts of a passage that chunks of other documents cut elsewhere.
+
+Defined results: null texts stay null, empty texts stay empty, a text that loses everything becomes empty; an empty line
+is a line; rows with equal ids and equal texts are no repeats of each other; all input columns are kept.
 """
 
 from __future__ import annotations
@@ -17,6 +22,7 @@ from __future__ import annotations
 import hashlib
 from collections.abc import Iterator
 
+import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -26,6 +32,7 @@ from .common import read_table, stage_table
 WINDOW, CLASSES, MOST_LINES, LEAST_LINES = 2, 3, 64, 2
 _BASE, _MASK = 0x100000001B3, (1 << 64) - 1
 OCCURRENCE = "doc_id long, chunk int, h1 long, h2 long"
+PAIR = "doc_id long, line int, h1 long, h2 long"
 
 
 def chunk_lines(text: str) -> list[list[str]]:
@@ -117,6 +124,78 @@ def dedup_lines(docs: DataFrame) -> DataFrame:
     return joined.mapInPandas(rebuild, schema)
 
 
+def line_pairs(text: str) -> list[bytes]:
+    """Bytes of each two neighbouring lines, by the position of the first."""
+    lines = text.encode("utf-8", "surrogatepass").split(b"\n")
+    return [a + b"\n" + b for a, b in zip(lines, lines[1:], strict=False)]
+
+
+def _digests(bodies: list[bytes]) -> np.ndarray:
+    return np.frombuffer(b"".join(hashlib.blake2b(b, digest_size=16).digest() for b in bodies), "<i8").reshape(-1, 2)
+
+
+def _pair_keys(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+    for pdf in batches:
+        held = [(d, line_pairs(t)) for d, t in zip(pdf["doc_id"], pdf["text"], strict=True) if t and "\n" in t]
+        sizes = [len(pairs) for _, pairs in held]
+        keys = _digests([p for _, pairs in held for p in pairs])
+        line = np.concatenate([np.arange(k, dtype=np.int32) for k in sizes]) if held else np.zeros(0, dtype=np.int32)
+        yield pd.DataFrame({"doc_id": np.repeat(np.array([d for d, _ in held], dtype=np.int64), sizes), "line": line, "h1": keys[:, 0], "h2": keys[:, 1]})
+
+
+def _pair_bodies(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+    for pdf in batches:
+        bodies: set[bytes] = set()
+        for text, marked in zip(pdf["text"], pdf["_marked"], strict=True):
+            if text and marked is not None:
+                pairs = line_pairs(text)
+                bodies.update(pairs[i] for i in marked)
+        found = list(bodies)
+        keys = _digests(found)
+        yield pd.DataFrame({"h1": keys[:, 0], "h2": keys[:, 1], "body": found})
+
+
+def repeated_pairs(docs: DataFrame) -> DataFrame:
+    """docs -> (doc_id, line): every occurrence of a repeated pair of lines but the first; line is its first line."""
+    seen = stage_table(docs.select("doc_id", "text").mapInPandas(_pair_keys, PAIR), "line-pairs")
+    first = F.min(F.struct("doc_id", "line")).alias("first")
+    repeats = seen.groupBy("h1", "h2").agg(F.count(F.lit(1)).alias("n"), first).filter("n > 1").drop("n")
+    marked = stage_table(seen.join(repeats, ["h1", "h2"]), "line-marked")
+    per_doc = marked.groupBy("doc_id").agg(F.collect_set("line").alias("_marked"))
+    # All columns and a left join, as in dedup_passages: Spark then shuffles the texts once for both.
+    bodies = docs.join(per_doc.hint("merge"), "doc_id", "left").mapInPandas(_pair_bodies, "h1 long, h2 long, body binary")
+    # Byte comparison: where a hash stands for several byte strings nothing is removed under it.
+    clashes = bodies.distinct().groupBy("h1", "h2").agg(F.count(F.lit(1)).alias("classes")).filter("classes > 1").select("h1", "h2")
+    gone = marked.filter((F.col("doc_id") != F.col("first.doc_id")) | (F.col("line") != F.col("first.line")))
+    # Clashes of 128-bit digests are next to none; sent to all tasks, they spare a shuffle by pair with its common pairs.
+    return gone.join(F.broadcast(clashes), ["h1", "h2"], "left_anti").select("doc_id", "line")
+
+
+def dedup_passages(docs: DataFrame) -> DataFrame:
+    """All columns of docs, text without repeated runs of two or more lines, plus n_removed (lines)."""
+    gone = repeated_pairs(docs).groupBy("doc_id").agg(F.collect_set("line").alias("_gone"))
+    names = [c for c in docs.columns]
+
+    def rebuild(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        for pdf in batches:
+            texts, removed = [], []
+            for text, out in zip(pdf["text"], pdf["_gone"], strict=True):
+                lost = 0
+                if text is not None and out is not None and len(out):
+                    lines = text.split("\n")
+                    out = {int(i) + k for i in out for k in (0, 1)}
+                    kept = [line for i, line in enumerate(lines) if i not in out]
+                    lost = len(lines) - len(kept)
+                    text = "\n".join(kept)
+                texts.append(text)
+                removed.append(lost)
+            yield pdf[names].assign(text=texts, n_removed=removed)
+
+    joined = docs.join(gone.hint("merge"), "doc_id", "left")
+    schema = ", ".join(f"`{n}` {t}" for n, t in docs.dtypes) + ", n_removed long"
+    return joined.mapInPandas(rebuild, schema)
+
+
 def op2_line_dedup(spark, sf_dir: str) -> DataFrame:
-    cleaned = dedup_lines(read_table(spark, sf_dir, "documents").select("doc_id", "text"))
+    cleaned = dedup_passages(read_table(spark, sf_dir, "documents").select("doc_id", "text"))
     return cleaned.select("doc_id", "n_removed", F.length("text").cast("long").alias("n_chars_left"), F.sha2(F.col("text").cast("binary"), 256).alias("text_sha256"))

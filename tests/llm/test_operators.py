@@ -155,6 +155,36 @@ def test_line_dedup_equals_brute_force(spark):
     assert linededup.dedup_lines(docs.limit(0)).count() == 0
 
 
+def brute_repeated_runs(texts):
+    """Lines of every run of two or more lines that began earlier somewhere are gone; runs of all lengths are listed."""
+    first, out = {}, []
+    for d, t in enumerate(texts):
+        lines = [] if t is None else t.split("\n")
+        gone = set()
+        for i in range(len(lines)):
+            for j in range(i + 2, len(lines) + 1):
+                if first.setdefault(tuple(lines[i:j]), (d, i)) != (d, i):
+                    gone |= set(range(i, j))
+        out.append(None if t is None else "\n".join(x for i, x in enumerate(lines) if i not in gone))
+    return out
+
+
+def test_repeated_passages_equal_brute_force_over_line_runs(spark):
+    rng = random.Random(15)
+    shared = [prose(rng, 6) for _ in range(30)]
+    texts = []
+    for i in range(60):
+        lines = [prose(rng, 5) for _ in range(rng.randrange(0, 8))]
+        at, k = rng.randrange(0, 20), rng.randrange(1, 9)
+        texts.append("\n".join(lines[:3] + shared[at : at + k] * (i % 3 > 0) + lines[3:]))
+    texts += [None, "", texts[0], texts[1], "a\nb", "c\na\nb", "a\nc", "x\n\n\n\ny", "r\nr\nr\nr", "one", "one"]
+    docs = make_docs(spark, texts).withColumnRenamed("extra", "line")  # a clashing name
+    rows = {r["doc_id"]: r for r in linededup.dedup_passages(docs).collect()}
+    assert [rows[i]["text"] for i in range(len(texts))] == brute_repeated_runs(texts)
+    assert rows[0]["line"] == "x" and rows[62]["text"] == rows[63]["text"] == "" and {x for t in texts if t for x in t.split("\n")} == {x for r in rows.values() if r["text"] for x in r["text"].split("\n")} | {""}
+    assert linededup.dedup_passages(docs.limit(0)).count() == 0
+
+
 def test_line_chunks_resist_shifts():
     rng = random.Random(6)
     lines = [prose(rng, 5) for _ in range(200)]
