@@ -17,8 +17,11 @@ from .methods import PAGE_HOST, PAGE_TEXT
 
 QUERIES: dict = {}
 SQL: dict[str, str] = {}
-#: Nodes, infections and least marker length of the registered synthetic runs; functions take any.
+#: Nodes and infections of the synth_* tables, which their SQL repeats; least marker length of all synthetic runs.
 NODES, INFECTIONS, SYNTH_WORDS = 40, 25, 10
+#: Nodes of the experiments' networks, infections by graph kind, random networks by model, node counts of the timings.
+FULL_NODES, FULL_INFECTIONS, REPEATS, TIMED_NODES = 500, {"er": 300, "scale_free": 1200}, 1000, (100, 300, 1000, 3000)
+BATCHES = 4
 _HELD: dict[tuple, tuple] = {}
 
 
@@ -32,8 +35,9 @@ def query(sql: str | None = None):
     return keep
 
 
-def synthetic(spark, kind: str = "er", n: int = NODES, m: int = INFECTIONS, seed: int = 1, min_words: int = SYNTH_WORDS) -> tuple[DataFrame, N.Evidence]:
+def synthetic(spark, kind: str = "er", n: int = FULL_NODES, m: int | None = None, seed: int = 1, min_words: int = SYNTH_WORDS) -> tuple[DataFrame, N.Evidence]:
     """True edges and stage tables of one synthetic run."""
+    m = FULL_INFECTIONS[kind] if m is None else m
     key = (spark.sparkContext.applicationId, kind, n, m, seed, min_words)
     if key not in _HELD:
         edges = staged(Y.er_edges(spark, n, 1.0, seed) if kind == "er" else Y.scale_free_edges(spark, n, seed=seed), "truth")
@@ -103,7 +107,7 @@ def null_move(spark, sf):
     """Edge counts of random networks: all equal to the observed one."""
     _, e = synthetic(spark)
     net = staged(V.greedy_cover(N.explain(e)), "net")
-    return Q.null_models(net, 50, "move").groupBy("replicate").agg(F.count_distinct("src", "dst").alias("edges"))
+    return Q.null_models(net, REPEATS, "move").groupBy("replicate").agg(F.count_distinct("src", "dst").alias("edges"))
 
 
 @query()
@@ -111,7 +115,7 @@ def null_switch(spark, sf):
     """Nodes whose out- or in-degree an end-swapped network changes: none."""
     _, e = synthetic(spark)
     net = staged(V.greedy_cover(N.explain(e)), "net")
-    nulls = Q.null_models(net, 20, "switch", factor=10)
+    nulls = staged(Q.null_models(net, REPEATS, "switch"), "nulls")
     degree = lambda df, c, keys: df.groupBy(*keys, c).agg(F.count(F.lit(1)).alias("k"))
     off = None
     for c in ("src", "dst"):
@@ -121,25 +125,30 @@ def null_switch(spark, sf):
     return off
 
 
+def stability(spark, n: int = FULL_NODES, m: int = FULL_INFECTIONS["er"], repeats: int = REPEATS, factor: int = 100) -> DataFrame:
+    """Distance of each two consecutive slices' networks, and of the first to random forms of the second."""
+    out = None
+    edges = staged(Y.er_edges(spark, n, 1.0, 1), "truth")
+    slices = [staged(Y.documents(Y.infections(edges, n, m, seed=100 + s), seed=100 + s), "slice") for s in range(BATCHES)]
+    held = [N.gather(docs.select("doc_id", "outlet", "pub_rank", "words"), SYNTH_WORDS) for docs in slices]
+    for evidence in ("substring", "time"):
+        nets = [staged(V.greedy_cover(N.explain(e, evidence)), "net") for e in held]
+        for s, (one, other) in enumerate(zip(nets, nets[1:], strict=False)):
+            seen = Q.jaccard_distance(one, other).first()["distance"]
+            for model in ("move", "switch"):
+                d = Q.null_distances(one, Q.null_models(other, repeats, model, factor=factor))
+                row = Q.null_summary(d, seen).select(F.lit(evidence).alias("evidence"), F.lit(s).alias("slice"), F.lit(model).alias("model"), "observed", "mean", "least", "p_value")
+                out = row if out is None else out.unionByName(row)
+    return out
+
+
 @query()
 def stability_summary(spark, sf):
     """Distance of consecutive slices' networks against both random models, for both kinds of evidence.
 
-    Slices are four independent batches of infections over one fixed network.
+    Slices are four independent batches of infections over one fixed network; slice names the first of two.
     """
-    out = None
-    for evidence in ("substring", "time"):
-        nets = []
-        for s in range(2):
-            edges = Y.er_edges(spark, NODES, 1.0, 1)
-            docs = staged(Y.documents(Y.infections(edges, NODES, INFECTIONS, seed=100 + s), seed=100 + s), "slice")
-            nets.append(staged(V.greedy_cover(N.explain(N.gather(docs.select("doc_id", "outlet", "pub_rank", "words"), SYNTH_WORDS), evidence)), "net"))
-        seen = Q.jaccard_distance(nets[0], nets[1]).first()["distance"]
-        for model in ("move", "switch"):
-            d = Q.null_distances(nets[0], Q.null_models(nets[1], 50, model, factor=10))
-            one = Q.null_summary(d, seen).select(F.lit(evidence).alias("evidence"), F.lit(model).alias("model"), "observed", "mean", "least", "p_value")
-            out = one if out is None else out.unionByName(one)
-    return out
+    return stability(spark)
 
 
 @query()
@@ -155,13 +164,13 @@ def slice_stability(spark, sf):
 
 @query()
 def stage_seconds(spark, sf):
-    """Seconds by stage as the number of nodes grows (two sizes here; the functions take any)."""
+    """Seconds by stage as the number of nodes grows."""
     from ..operators import markers as M
     from ..operators import order as O
     from ..operators import reports as R
 
     rows = []
-    for n in (20, 40):
+    for n in TIMED_NODES:
         true, e = synthetic(spark, "er", n, n)
         rows += [(n, "repeats under constraints", forced_seconds(M.repeats(e.corpus, SYNTH_WORDS))), (n, "order over markers", forced_seconds(O.marker_order(e.markers, SYNTH_WORDS))), (n, "heuristic reduction", forced_seconds(R.minimise(e.reports, e.order))), (n, "exact reduction", forced_seconds(R.minimise(e.reports, e.order, "exact"))), (n, "cover", forced_seconds(V.greedy_cover(N.explain(e))))]
     return spark.createDataFrame(rows, "nodes long, stage string, seconds double")

@@ -48,16 +48,19 @@ def _moved(n_nodes: int, n_edges: int, rng: np.random.Generator) -> np.ndarray:
 
 
 def _switched(edges: np.ndarray, factor: int, rng: np.random.Generator) -> tuple[np.ndarray, int]:
-    e, held, done = edges.copy(), {tuple(x) for x in edges.tolist()}, 0
-    for i, j in rng.integers(0, len(e), size=(factor * len(e), 2)):
-        (a, b), (c, d) = e[i], e[j]
+    src, dst, done = edges[:, 0].tolist(), edges[:, 1].tolist(), 0
+    held = set(zip(src, dst, strict=True))
+    for i, j in rng.integers(0, len(edges), size=(factor * len(edges), 2)).tolist():
+        a, b, c, d = src[i], dst[i], src[j], dst[j]
         if i == j or a == d or c == b or (a, d) in held or (c, b) in held:
             continue
-        held -= {(int(a), int(b)), (int(c), int(d))}
-        held |= {(int(a), int(d)), (int(c), int(b))}
-        e[i, 1], e[j, 1] = d, b
+        held.remove((a, b))
+        held.remove((c, d))
+        held.add((a, d))
+        held.add((c, b))
+        dst[i], dst[j] = d, b
         done += 1
-    return e, done
+    return np.stack([edges[:, 0], np.array(dst, dtype=edges.dtype)], axis=1), done
 
 
 def null_models(edges: DataFrame, replicates: int, model: str, seed: int = 1, factor: int = 100) -> DataFrame:
