@@ -3,7 +3,8 @@ to the longest known character n-grams they contain.
 
 Training uses labelled rows only (text and non-null language), all of them or, above ``bound``, a seeded sample of
 about that many documents; word and n-gram tables keep the ``max_words`` and ``max_grams`` most frequent entries, which
-bounds what is broadcast. Prediction sees the text alone.
+bounds what is broadcast. Runs of more than LONGEST letters (scripts without spaces) are learned and scored by the
+n-grams of the whole run. Prediction sees the text alone.
 
 Defined results: null text or text without a letter is ``und`` with score 0; with no training row everything is
 ``und``; ties between languages go to the first in code-point order; repeated rows are predicted each; extra columns
@@ -27,6 +28,8 @@ _WORD = re.compile(r"[^\W\d_]+")
 UNDETERMINED = "und"
 ORDERS = (1, 2, 3, 4)
 CACHE = 200_000
+#: Longer runs of letters are scored by all their n-grams each time, outside the word table and the cache.
+LONGEST = 64
 
 
 def grams_of(word: str) -> Iterator[str]:
@@ -59,7 +62,7 @@ class Backoff:
 
     def backoff_grams(self, word: str) -> list[int]:
         """From each position the longest known n-gram; shorter ones only where longer ones are unseen."""
-        marked, out, grams = f"<{word[:64]}>", [], self.grams
+        marked, out, grams = f"<{word}>", [], self.grams
         for i in range(len(marked)):
             for n in reversed(ORDERS):
                 g = grams.get(marked[i : i + n])
@@ -87,19 +90,25 @@ class Backoff:
             words = _WORD.findall(text.lower()) if text else []
             if not words or not self.langs:
                 return UNDETERMINED, 0.0
-            new = [w for w in dict.fromkeys(words) if w not in cache]
+            short = [w for w in words if len(w) <= LONGEST]
+            units = len(short)
+            new = [w for w in dict.fromkeys(short) if w not in cache]
             if len(cache) + len(new) > CACHE:
                 cache.clear()
-                new = list(dict.fromkeys(words))
+                new = list(dict.fromkeys(short))
             if new:
                 old, now = len(cache), len(cache) + len(new)
                 if now > len(state["matrix"]):
                     state["matrix"] = np.concatenate([state["matrix"], np.zeros((2 * now - len(state["matrix"]), len(self.langs)))])
                 state["matrix"][old:now] = self.score_words(new)
                 cache.update(zip(new, range(old, now), strict=True))
-            total = state["matrix"][np.fromiter(map(cache.__getitem__, words), np.int64, len(words))].sum(axis=0)
+            total = state["matrix"][np.fromiter(map(cache.__getitem__, short), np.int64, len(short))].sum(axis=0)
+            if units < len(words):
+                long = [w for w in words if len(w) > LONGEST]
+                total = total + self.score_words(long).sum(axis=0)
+                units += sum(-(-len(w) // LONGEST) for w in long)
             best = int(np.argmax(total))
-            z = np.exp((total - total[best]) / np.sqrt(len(words)))
+            z = np.exp((total - total[best]) / np.sqrt(units))
             return self.langs[best], float(z[best] / z.sum())
 
         return predict
@@ -110,8 +119,7 @@ def _word_counts(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         words: Counter = Counter()
         for text, lang in zip(pdf["text"], pdf["lang"], strict=True):
             for w, c in Counter(_WORD.findall((text or "").lower())).items():
-                if len(w) <= 64:
-                    words[lang, w] += c
+                words[lang, w] += c
         yield pd.DataFrame([(l, w, c) for (l, w), c in words.items()], columns=["lang", "token", "n"])
 
 
@@ -131,7 +139,7 @@ def train(labelled: DataFrame, bound: int = 3_000, max_words: int = 60_000, max_
     summed = lambda df, f: df.mapInPandas(f, "lang string, token string, n long").groupBy("lang", "token").agg(F.sum("n").alias("n"))
     words = stage_table(summed(rows.select("text", "lang"), _word_counts), "langid-words")
     grams = summed(words, _gram_counts)
-    counts = words.withColumn("kind", F.lit(0)).unionByName(grams.withColumn("kind", F.lit(1)))
+    counts = words.filter(F.length("token") <= LONGEST).withColumn("kind", F.lit(0)).unionByName(grams.withColumn("kind", F.lit(1)))
     per_token = counts.groupBy("kind", "token").agg(F.sum("n").alias("total"), F.collect_list(F.struct("lang", "n")).alias("by_lang"))
     top = lambda kind, most: per_token.filter(F.col("kind") == kind).orderBy(F.desc("total"), "token").limit(most)
     picked = top(0, max_words).unionByName(top(1, max_grams)).collect()

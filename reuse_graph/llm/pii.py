@@ -76,6 +76,21 @@ def emails(text: str) -> Iterator[tuple[int, int]]:
         at = text.find("@", done)
 
 
+def ibans(text: str) -> Iterator[tuple[int, int]]:
+    """The pattern may take in words that follow, so ends at spaces are tried, longest first; what fails is searched
+    again from its next character. A match has a bounded length, so this stays linear."""
+    m = _IBAN.search(text)
+    while m:
+        end = m.end()
+        while end > m.start():
+            code = text[m.start() : end]
+            if 15 <= len(code.replace(" ", "")) <= 34 and mod97_ok(code):
+                yield m.start(), end
+                break
+            end = text.rfind(" ", m.start(), end)
+        m = _IBAN.search(text, end if end > m.start() else m.start() + 1)
+
+
 def confirmed(kind: str, text: str) -> Iterator[tuple[int, int]]:
     if kind == "email":
         yield from emails(text)
@@ -93,9 +108,7 @@ def confirmed(kind: str, text: str) -> Iterator[tuple[int, int]]:
             if 9 <= len(m[0].translate(_NOT_DIGITS)) <= 15:
                 yield m.span()
     elif kind == "iban":
-        for m in _IBAN.finditer(text):
-            if 15 <= len(m[0].replace(" ", "")) <= 34 and mod97_ok(m[0]):
-                yield m.span()
+        yield from ibans(text)
     elif kind == "national_id":
         for m in _NATIONAL.finditer(text):
             if m[0][:3] not in ("000", "666") and m[0][4:6] != "00" and m[0][7:] != "0000":
