@@ -45,6 +45,25 @@ def read_table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
+def free_name(taken: list[str], base: str) -> str:
+    """A column name that none of the names taken clashes with (Spark ignores case)."""
+    held = {c.lower() for c in taken}
+    while base.lower() in held:
+        base = f"_{base}"
+    return base
+
+
+def row_key(*cols: Column) -> tuple[Column, Column]:
+    """128-bit key of a row by the values of cols, nulls told apart: rows with equal ids but other texts differ."""
+    parts = [x for c in cols for x in (c.isNull(), c)]
+    return F.xxhash64(F.lit(1), *parts), F.xxhash64(F.lit(2), *parts)
+
+
+def quoted(names: list[str]) -> list[Column]:
+    """Columns by their exact names, dots and blanks included."""
+    return [F.col("`" + n.replace("`", "``") + "`") for n in names]
+
+
 def crc_of_id(col: str = "doc_id") -> Column:
     return F.crc32(F.col(col).cast("string").cast("binary"))
 

@@ -2,29 +2,34 @@
 to the longest known character n-grams they contain.
 
 Training uses labelled rows only (text and non-null language), all of them or, above ``bound``, a seeded sample of
-about that many documents; word and n-gram tables keep the ``max_words`` and ``max_grams`` most frequent entries, which
-bounds what is broadcast. Runs of more than LONGEST letters (scripts without spaces) are learned and scored by the
-n-grams of the whole run. Prediction sees the text alone.
-
-Defined results: null text or text without a letter is ``und`` with score 0; with no training row everything is
-``und``; ties between languages go to the first in code-point order; repeated rows are predicted each; extra columns
-are dropped.
+about that many documents. That bounds the tables: every word and n-gram of the rows read is kept, for each language.
+Runs of more than LONGEST letters (scripts without spaces) are learned and scored by the n-grams of the whole run.
+Prediction sees the text alone. Tables are packed on the executors; the driver only passes on their bytes.
+
+Defined results: null text or text without a letter (digits, numerals, marks alone) is ``und`` with score 0; with no
+training row everything is ``und``; ties between languages go to the first in code-point order; repeated rows are
+predicted each; an empty table gives an empty table; other columns are kept as they are where ``keep`` names them,
+whatever their names and types, and dropped elsewhere.
 """
 
 from __future__ import annotations
 
+import pickle
 import re
+import sys
 from collections import Counter
 from collections.abc import Iterator
+from functools import lru_cache
 
 import numpy as np
 import pandas as pd
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.types import DoubleType, StringType, StructField, StructType
 
-from .common import bounded_sample, crc_of_id, read_table, stage_table
+from .common import bounded_sample, crc_of_id, quoted, read_table, stage_table
 
-_WORD = re.compile(r"[^\W\d_]+")
 UNDETERMINED = "und"
 ORDERS = (1, 2, 3, 4)
 CACHE = 200_000
@@ -32,6 +37,20 @@ CACHE = 200_000
 LONGEST = 64
 
 
+PACKS = 32
+
+
+@lru_cache(maxsize=1)
+def word_pattern() -> re.Pattern:
+    """Runs of letters: word characters without digits, underscore and numerals such as fractions and superscripts."""
+    numerals = "".join(re.escape(c) for c in map(chr, range(sys.maxunicode + 1)) if c.isnumeric() and not c.isalpha() and not c.isdecimal())
+    return re.compile(rf"[^\W\d_{numerals}]+")
+
+
+def words_of(text: str | None) -> list[str]:
+    return word_pattern().findall(text.lower()) if text else []
+
+
 def grams_of(word: str) -> Iterator[str]:
     marked = f"<{word}>"
     for n in ORDERS:
@@ -87,7 +106,7 @@ class Backoff:
         state = {"matrix": np.zeros((4096, len(self.langs)))}
 
         def predict(text: str | None) -> tuple[str, float]:
-            words = _WORD.findall(text.lower()) if text else []
+            words = words_of(text)
             if not words or not self.langs:
                 return UNDETERMINED, 0.0
             short = [w for w in words if len(w) <= LONGEST]
@@ -118,7 +137,7 @@ def _word_counts(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
     for pdf in batches:
         words: Counter = Counter()
         for text, lang in zip(pdf["text"], pdf["lang"], strict=True):
-            for w, c in Counter(_WORD.findall((text or "").lower())).items():
+            for w, c in Counter(words_of(text)).items():
                 words[lang, w] += c
         yield pd.DataFrame([(l, w, c) for (l, w), c in words.items()], columns=["lang", "token", "n"])
 
@@ -133,41 +152,54 @@ def _gram_counts(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         yield pd.DataFrame([(l, g, c) for (l, g), c in grams.items()], columns=["lang", "token", "n"])
 
 
-def train(labelled: DataFrame, bound: int = 3_000, max_words: int = 60_000, max_grams: int = 60_000, seed: int = 5) -> Backoff:
+def _packed(langs: list[str]):
+    """Rows (kind, token, lang, n) of one pack as one binary: tokens and their counts by language."""
+    at = {l: i for i, l in enumerate(langs)}
+
+    def run(pdf: pd.DataFrame) -> pd.DataFrame:
+        out = []
+        for kind, rows in pdf.groupby("kind"):
+            codes, tokens = pd.factorize(rows["token"], sort=True)
+            counts = np.zeros((len(tokens), len(langs)), dtype=np.float32)
+            counts[codes, rows["lang"].map(at).to_numpy()] = rows["n"].to_numpy()
+            out.append((int(kind), pickle.dumps((list(tokens), counts))))
+        return pd.DataFrame(out, columns=["kind", "pack"])
+
+    return run
+
+
+def train(labelled: DataFrame, bound: int = 3_000, seed: int = 5) -> Backoff:
     """labelled: (doc_id, text, lang). bound: about how many documents are read at most."""
     rows = bounded_sample(labelled.filter("text is not null and lang is not null").select("doc_id", "text", "lang"), "doc_id", bound, seed)
     summed = lambda df, f: df.mapInPandas(f, "lang string, token string, n long").groupBy("lang", "token").agg(F.sum("n").alias("n"))
     words = stage_table(summed(rows.select("text", "lang"), _word_counts), "langid-words")
     grams = summed(words, _gram_counts)
+    langs = sorted(r["lang"] for r in words.select("lang").distinct().collect())
     counts = words.filter(F.length("token") <= LONGEST).withColumn("kind", F.lit(0)).unionByName(grams.withColumn("kind", F.lit(1)))
-    per_token = counts.groupBy("kind", "token").agg(F.sum("n").alias("total"), F.collect_list(F.struct("lang", "n")).alias("by_lang"))
-    top = lambda kind, most: per_token.filter(F.col("kind") == kind).orderBy(F.desc("total"), "token").limit(most)
-    picked = top(0, max_words).unionByName(top(1, max_grams)).collect()
-    langs = sorted({b["lang"] for r in picked for b in r["by_lang"]})
-    at = {l: i for i, l in enumerate(langs)}
+    packs = counts.groupBy(F.pmod(F.xxhash64("token"), F.lit(PACKS))).applyInPandas(_packed(langs), "kind int, pack binary")
     tables: tuple[dict, dict] = ({}, {})
-    for r in picked:
-        row = np.zeros(len(langs), dtype=np.float64)
-        for b in r["by_lang"]:
-            row[at[b["lang"]]] = b["n"]
-        tables[r["kind"]][r["token"]] = row
+    for r in sorted(packs.collect()):  # at most 2 * PACKS rows, of tables that ``bound`` bounds
+        tokens, matrix = pickle.loads(r["pack"])
+        tables[r["kind"]].update(zip(tokens, matrix, strict=True))
     return Backoff(langs, *tables)
 
 
-def predict(docs: DataFrame, model: Backoff, keep: tuple[str, ...] = ("doc_id",)) -> DataFrame:
-    """Adds lang_pred and score to the columns named in keep."""
+def predict(docs: DataFrame, model: Backoff, keep: tuple[str, ...] = ("doc_id",), names: tuple[str, str] = ("lang_pred", "score")) -> DataFrame:
+    """Adds two columns, called ``names``, to those in keep; these pass by as Arrow columns, untouched."""
     shared = docs.sparkSession.sparkContext.broadcast(model)
-    names = list(keep)
+    at = list(keep).index("text") if "text" in keep else len(keep)
+    read = [*keep, "text"][: max(len(keep), at + 1)]
+    held = docs.select(*[c.alias(f"c{i}") for i, c in enumerate(quoted(read))])
 
-    def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         guess = shared.value.predictor()
-        for pdf in batches:
-            got = [guess(t) for t in pdf["_text"]]
-            yield pdf[names].assign(lang_pred=[g[0] for g in got], score=[g[1] for g in got])
+        for batch in batches:
+            got = [guess(t) for t in batch.column(at).to_pylist()]
+            columns = [batch.column(i) for i in range(len(keep))]
+            yield pa.RecordBatch.from_arrays([*columns, pa.array([g[0] for g in got], pa.string()), pa.array([g[1] for g in got], pa.float64())], names=[*keep, *names])
 
-    types = dict(docs.dtypes)
-    schema = ", ".join(f"`{c}` {types[c]}" for c in names) + ", lang_pred string, score double"
-    return docs.select(*names, F.col("text").alias("_text")).mapInPandas(run, schema)
+    schema = StructType([*docs.select(*quoted(list(keep))).schema.fields, StructField(names[0], StringType()), StructField(names[1], DoubleType())])
+    return held.mapInArrow(run, schema)
 
 
 def train_split(docs: DataFrame) -> DataFrame:
