@@ -27,4 +27,5 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
 
 
 def oracle_sql() -> dict[str, str]:
-    return {}
+    found = {name: getattr(import_module(f"{__package__}.{home}"), "ORACLE_SQL", None) for name, home in HOME.items()}
+    return {name: sql for name, sql in found.items() if sql}
