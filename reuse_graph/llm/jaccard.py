@@ -5,22 +5,30 @@ into the regions it borders on; a region that is still large is split again by p
 inequality two linked sets always meet in some region, where what no window rules out is compared exactly.
 
 Sets that share nothing have distance 1, and no window narrower than that can be drawn around a pivot they share
-nothing with. The first split therefore finds pivots and windows through anchors: in one global order of shingles
+nothing with. Which pivots a set can be near is therefore told by a filter, anchors: in one global order of shingles
 (rare ones first, by a fixed-size count sketch, then by hash) the first n - ceil(threshold n) + 1 shingles of a set of
 n; linked sets share at least one. The pivot of an anchor is the least set that has it; a set enters the regions of
 its anchors' pivots, and most sets, having no anchor in common with any, enter none.
 
+A region of more than REGION_LIMIT sets is split on the cluster: its members' distances to PIVOTS pivots of its own are
+taken row by row, wherever the rows are; the nearest pivot names the region, windows of 2r copy border sets, and regions
+still too large are split again. Members within r of a pivot are linked by that alone. Where windows leave all members
+in a region (they lie within 2r of one another) no pivot can part them: such a region is cut into chunks of half the
+limit, and every two chunks are a group. Regions up to the limit recurse in the same way inside their task. The limits
+decide the plan only; the links are the same on both sides of each.
+
 Equal sets are one node. A region yields a spanning forest of its links, never pairs; within a region sets already
 connected are not compared again, so a large group of near copies costs about one pass around its centre. Sets first meet in one
 home region each; regions of which all sets are connected by then need no second look, the others are joined with all
-their sets. A region of more than REGION_LIMIT sets is cut into chunks that are joined pairwise as separate groups.
+their sets.
 
 Narrow scans of the texts give sketch and signatures, anchors, and the sets of the regions of either round; no text is
 shuffled.
 
 Defined results: a set is the distinct shingles of ``width`` words, with fewer words the whole sequence as one; a text
 that is null or has no words has the empty set, size 0, and is linked with nothing; equal non-empty sets are linked;
-repeated rows are rows of their own; extra columns are dropped.
+repeated rows are rows of their own, and rows with equal ids but different texts are different sets; a null id counts
+last; an empty table gives an empty table; extra columns are dropped.
 """
 
 from __future__ import annotations
@@ -32,20 +40,25 @@ from fractions import Fraction
 
 import numpy as np
 import pandas as pd
+import pyarrow as pa
 import xxhash
 from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import read_table, stage_table
+from .common import quoted, read_table, row_key, stage_table
 from .components import UnionFind, components
 
 SKETCH_BITS, SKETCH_BLOCK, FAN_IN = 22, 1 << 16, 64
-REGION_LIMIT, LEAF, PIVOTS, MOST_DEPTH = 3_000, 64, 6, 12
+REGION_LIMIT, LEAF, PIVOTS, MOST_DEPTH = 1_000, 64, 6, 12
+#: Rounds of splitting on the cluster; what is still too large then is cut into chunks.
+MOST_ROUNDS = 4
 _M = [np.uint64(x) for x in (0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F, 0x165667B19E3779F9, 0x27D4EB2F165667C5, 0x85EBCA77C2B2AE63, 0xD6E8FEB86659FD93, 0xA0761D6478BD642F, 0xE7037ED1A0B428DB)]
 EMBED_BITS = 8
-SIGNED = "doc_id long, n long, a long, b long, embedded binary, part int, block int, counts binary"
-WANTED_BITS = 22
+SIGNED = "doc_id long, key long, n long, a long, b long, embedded binary, part int, block int, counts binary"
+SIGNED_ARROW = pa.schema([("doc_id", pa.int64()), ("key", pa.int64()), ("n", pa.int64()), ("a", pa.int64()), ("b", pa.int64()), ("embedded", pa.binary()), ("part", pa.int32()), ("block", pa.int32()), ("counts", pa.binary())])
+#: Bits for each wanted set, and the most bits of the bitmap (128 MB); beyond that more sets than needed are moved.
+WANTED_EACH, WANTED_BITS = 8, 30
 PAIRS_AT_ONCE = 4_096
 
 
@@ -87,16 +100,20 @@ def embedded(members: np.ndarray) -> bytes | None:
 
 
 def _sign(width: int):
-    def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         hashes, counts = WordHash(), np.zeros(1 << SKETCH_BITS, dtype=np.int32)
-        for pdf in batches:
-            sets = [shingle_set(t, hashes, width) for t in pdf["text"]]
+        for batch in batches:
+            sets = [shingle_set(t, hashes, width) for t in batch.column(2).to_pylist()]
             if sets:
                 counts += np.bincount(_bucket(np.concatenate(sets)), minlength=1 << SKETCH_BITS)
             sig = [signature(s) for s in sets]
-            yield pd.DataFrame({"doc_id": pdf["doc_id"].to_numpy(), "n": [len(s) for s in sets], "a": [s[0] for s in sig], "b": [s[1] for s in sig], "embedded": [embedded(s) for s in sets], "part": -1, "block": -1, "counts": None})
+            none = [None] * len(sets)
+            cells = [[len(s) for s in sets], [s[0] for s in sig], [s[1] for s in sig], [embedded(s) for s in sets], [-1] * len(sets), [-1] * len(sets), none]
+            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), *[pa.array(c, f.type) for c, f in zip(cells, list(SIGNED_ARROW)[2:], strict=True)]], schema=SIGNED_ARROW)
         blocks = counts.astype(np.int64).reshape(-1, SKETCH_BLOCK)
-        yield pd.DataFrame({"doc_id": 0, "n": 0, "a": 0, "b": 0, "embedded": None, "part": TaskContext.get().partitionId() % FAN_IN, "block": np.arange(len(blocks)), "counts": [_packed(x) for x in blocks]})
+        zero, part = [0] * len(blocks), [TaskContext.get().partitionId() % FAN_IN] * len(blocks)
+        cells = [zero, zero, zero, zero, zero, [None] * len(blocks), part, list(range(len(blocks))), [_packed(x) for x in blocks]]
+        yield pa.RecordBatch.from_arrays([pa.array(c, f.type) for c, f in zip(cells, SIGNED_ARROW, strict=True)], schema=SIGNED_ARROW)
 
     return run
 
@@ -285,36 +302,107 @@ def _region_survivors(percent: int):
 
 
 def placed_in_chunks(members: DataFrame, limit: int) -> DataFrame:
-    """A region in one piece is one group (i, j); in k chunks, every two chunks are a group."""
-    sizes = members.groupBy("pivot").agg(F.ceil(F.count(F.lit(1)) / limit).cast("int").alias("chunks"))
+    """A region up to the limit is one group (i, j); of a larger one, every two chunks of half the limit are a group."""
+    sizes = members.groupBy("pivot").agg(F.count(F.lit(1)).alias("_n"))
+    sizes = sizes.select("pivot", F.when(F.col("_n") <= limit, 1).otherwise(F.ceil(2 * F.col("_n") / limit)).cast("int").alias("chunks"))
     placed = members.join(sizes, "pivot").withColumn("mine", F.pmod(F.xxhash64("node"), F.col("chunks")).cast("int"))
     placed = placed.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("chunks") - 1)))
-    return placed.select("pivot", F.least("mine", "other").alias("i"), F.greatest("mine", "other").alias("j"), "node", "known")
+    return placed.select("pivot", F.least("mine", "other").alias("i"), F.greatest("mine", "other").alias("j"), *[c for c in members.columns if c != "pivot"])
+
+
+def _pivot_distances(percent: int):
+    """Rows (pivot, node, known, members, pivots) -> distances of each set to its region's pivots."""
+
+    def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        for pdf in batches:
+            out = []
+            for own, pivots in zip(pdf["members"], pdf["pivots"], strict=True):
+                x = np.frombuffer(own, np.uint64)
+                row = []
+                for p in pivots:
+                    y = np.frombuffer(p["members"], np.uint64)
+                    inter = len(np.intersect1d(x, y, assume_unique=True))
+                    union = len(x) + len(y) - inter
+                    row.append((int(p["node"]), 1 - inter / union, bool(100 * inter >= percent * union)))
+                out.append(row)
+            yield pd.DataFrame({"pivot": pdf["pivot"], "node": pdf["node"], "known": pdf["known"], "d": [[{"p": p, "far": far, "linked": linked} for p, far, linked in row] for row in out]})
+
+    return run
+
+
+def split_regions(members: DataFrame, content: DataFrame, percent: int, limit: int) -> tuple[DataFrame, DataFrame | None]:
+    """Voronoi regions with windows for all regions above the limit, round by round: (members, links to pivots)."""
+    radius, links, done, work = float(1 - Fraction(percent, 100)) + 1e-9, None, None, members
+    add = lambda all_, more: more if all_ is None else all_.unionByName(more)
+    for _ in range(MOST_ROUNDS):
+        sizes = work.groupBy("pivot").agg(F.count(F.lit(1)).alias("was")).filter(F.col("was") > limit)
+        sizes = stage_table(sizes, "jaccard-large")
+        if sizes.isEmpty():
+            break
+        done = add(done, work.join(sizes, "pivot", "left_anti"))
+        large = stage_table(work.join(sizes, "pivot").join(content, "node").dropDuplicates(["pivot", "node"]), "jaccard-split")
+        picks = [F.min(F.struct(F.xxhash64(F.lit(k), F.col("node")), "node")).getField("node") for k in range(PIVOTS)]
+        picked = large.groupBy("pivot").agg(F.array_distinct(F.array(*picks)).alias("node")).select("pivot", F.explode("node").alias("node"))
+        pivots = picked.join(large.select("pivot", "node", "members"), ["pivot", "node"]).groupBy("pivot").agg(F.collect_list(F.struct("node", "members")).alias("pivots"))
+        pivots = stage_table(pivots, "jaccard-pivots")  # at most PIVOTS sets for each region
+        told = large.select("pivot", "node", "known", "members").join(pivots.hint("merge"), "pivot").mapInPandas(_pivot_distances(percent), "pivot long, node long, known long, d array<struct<p:long,far:double,linked:boolean>>")
+        told = stage_table(told, "jaccard-distances")
+        near = F.transform(F.filter("d", lambda x: x["linked"]), lambda x: x["p"])
+        links = add(links, told.select(F.col("node").alias("u"), F.explode(near).alias("v")).filter("u <> v"))
+        least = F.array_min(F.transform("d", lambda x: x["far"]))
+        told = told.withColumn("known", F.coalesce(F.array_min(near), "known")).withColumn("least", least)
+        regions = told.select("pivot", "node", "known", F.explode(F.filter("d", lambda x: x["far"] <= F.col("least") + 2 * radius)).alias("x"))
+        regions = regions.select(F.xxhash64("pivot", "x.p").alias("region"), F.col("pivot").alias("parent"), "node", "known")
+        count = regions.groupBy("region", "parent").agg(F.count(F.lit(1)).alias("n")).join(sizes.withColumnRenamed("pivot", "parent"), "parent")
+        # Where one region keeps all of its parent, pivots cannot part it: the parent stays whole, for chunks.
+        whole = stage_table(count.groupBy("parent").agg((F.max("n") >= F.max("was")).alias("whole")), "jaccard-whole")
+        hard = told.select("pivot", "node", "known").join(whole.filter("whole").select(F.col("parent").alias("pivot")), "pivot", "left_semi")
+        done = add(done, hard)
+        work = regions.join(whole.filter("not whole").select("parent"), "parent", "left_semi").select(F.col("region").alias("pivot"), "node", "known")
+        work = stage_table(work.distinct(), "jaccard-parts")
+    return (work if done is None else done.unionByName(work)), links
 
 
 def join_regions(members: DataFrame, content: DataFrame, percent: int, limit: int) -> DataFrame:
     """members (pivot, node, known), content (node, members) -> forest edges (u, v). known: a node it is connected to."""
-    return placed_in_chunks(members, limit).join(content, "node").groupBy("pivot", "i", "j").applyInPandas(_region_links(percent), "u long, v long")
+    parts, links = split_regions(members, content, percent, limit)
+    edges = placed_in_chunks(parts, limit).join(content, "node").groupBy("pivot", "i", "j").applyInPandas(_region_links(percent), "u long, v long")
+    return edges if links is None else edges.unionByName(links)
 
 
-def wanted_bits(nodes: DataFrame) -> np.ndarray:
-    """Bitmap of fixed size that holds the ids of nodes: it only spares work, an exact join follows."""
-    bit = F.shiftrightunsigned(F.xxhash64(F.col("node").cast("long")), 64 - WANTED_BITS)
-    rows = nodes.select(bit.alias("bit")).groupBy((F.col("bit") % 64).alias("block")).agg(F.collect_set("bit").alias("bits")).collect()
-    out = np.zeros(1 << WANTED_BITS, dtype=bool)
-    for r in rows:
-        out[np.array(r["bits"], dtype=np.int64)] = True
-    return out
+def _wanted(pdf: pd.DataFrame) -> pd.DataFrame:
+    bits = np.zeros(1 << 16, dtype=bool)
+    bits[pdf["low"].to_numpy()] = True
+    return pd.DataFrame({"high": [int(pdf["high"].iat[0])], "bits": [np.packbits(bits).tobytes()]})
 
 
-def jaccard_join(docs: DataFrame, percent: int = 85, width: int = 4, region_limit: int = REGION_LIMIT) -> DataFrame:
-    """(doc_id, text) -> (doc_id, n_shingles, component_id): documents link when 100 |A and B| >= percent |A or B|."""
-    spark, texts = docs.sparkSession, docs.select("doc_id", "text")
-    signed = stage_table(texts.mapInPandas(_sign(width), SIGNED), "jaccard-signed")
+def wanted_bits(keys: DataFrame) -> np.ndarray:
+    """Bitmap that holds row keys, sized by their number up to a fixed most: it only spares work, an exact join follows."""
+    bits = int(np.clip(np.ceil(np.log2(max(1, keys.count()) * WANTED_EACH)), 16, WANTED_BITS))
+    at = F.shiftrightunsigned(F.col("key"), 64 - bits)
+    rows = keys.select(F.floor(at / (1 << 16)).cast("int").alias("high"), F.pmod(at, F.lit(1 << 16)).cast("int").alias("low")).distinct().groupBy("high").applyInPandas(_wanted, "high int, bits binary")
+    out = np.zeros((max(1, (1 << bits) >> 16), 1 << 13), dtype=np.uint8)
+    for r in rows.collect():  # 8 kB each, 2**bits bits in all
+        out[r["high"]] = np.frombuffer(r["bits"], np.uint8)
+    return out.ravel()
+
+
+def is_wanted(bitmap: np.ndarray, keys: np.ndarray) -> np.ndarray:
+    at = keys.view(np.uint64) >> np.uint64(64 - int(np.log2(len(bitmap) * 8)))
+    return (bitmap[(at >> np.uint64(3)).astype(np.int64)] >> (np.uint8(7) - (at & np.uint64(7)).astype(np.uint8))) & np.uint8(1) > 0
+
+
+def joined_rows(docs: DataFrame, percent: int = 85, width: int = 4, region_limit: int = REGION_LIMIT) -> DataFrame:
+    """(doc_id, text) -> (doc_id, key, n_shingles, component_id, kept). key: 64-bit hash of id and text; kept: the row
+    that names its component, of which equal rows may be several."""
+    spark = docs.sparkSession
+    texts = docs.select("doc_id", row_key(F.col("doc_id"), F.col("text"))[0].alias("key"), "text")
+    signed = stage_table(texts.mapInArrow(_sign(width), SIGNED), "jaccard-signed")
     counts = spark.sparkContext.broadcast(shingle_sketch(signed))
-    rows = signed.filter("block < 0").select("doc_id", "n", "a", "b")
-    rows_embedded = signed.filter("block < 0").select(F.col("doc_id").alias("node"), "n", "embedded")
-    nodes = stage_table(rows.filter("n > 0").groupBy("a", "b").agg(F.min("doc_id").alias("node")), "jaccard-nodes")
+    rows = signed.filter("block < 0").select("doc_id", "key", "n", "a", "b")
+    # One node for each distinct set; rep is the key of a row that holds it.
+    nodes = rows.filter("n > 0").groupBy("a", "b").agg(F.min("doc_id").alias("first_doc"), F.min(F.struct(F.col("doc_id").isNull(), "doc_id", "key")).getField("key").alias("rep"))
+    nodes = stage_table(nodes.withColumn("node", F.monotonically_increasing_id()), "jaccard-nodes")
 
     def anchors(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         hashes, seen = WordHash(), set()
@@ -333,32 +421,37 @@ def jaccard_join(docs: DataFrame, percent: int = 85, width: int = 4, region_limi
             if s:
                 yield pd.DataFrame({"s": np.concatenate(s), "a": np.repeat(np.array(a), n)})
 
-    anchor = stage_table(texts.mapInPandas(anchors, "s long, a long"), "jaccard-anchors")
+    anchor = stage_table(texts.select("text").mapInPandas(anchors, "s long, a long"), "jaccard-anchors")
     cells = anchor.groupBy("s").agg(F.min("a").alias("pivot"), F.max("a").alias("last")).filter("pivot < last").drop("last")
     entered = anchor.join(cells, "s").select("pivot", "a").distinct()  # a pivot is a member of its own region
     # a is the first half of a set's signature: should two sets share it, they meet in a region of their own.
     twins = nodes.groupBy("a").agg(F.count(F.lit(1)).alias("n")).filter("n > 1").select(F.col("a").alias("pivot"), "a")
-    members = stage_table(entered.unionByName(twins).join(nodes.select("a", "node"), "a").select("pivot", "node").distinct(), "jaccard-members")
+    members = stage_table(entered.unionByName(twins).join(nodes.select("a", "node", "rep"), "a").select("pivot", "node", "rep").distinct(), "jaccard-members")
     # Windows in the embedding: members without a possible partner in a region leave it before any set is moved.
-    small = rows_embedded.join(members.select("node").distinct(), "node", "left_semi")
-    looked = placed_in_chunks(members.withColumn("known", F.col("node")), region_limit).drop("known").join(small, "node")
+    small = signed.filter("block < 0").select(F.col("key").alias("rep"), "n", "embedded").join(members.select("node", "rep").distinct(), "rep")
+    small = small.groupBy("node").agg(F.first("n").alias("n"), F.first("embedded").alias("embedded"))  # repeated rows
+    looked = placed_in_chunks(members.select("pivot", "node"), region_limit).join(small, "node")
     looked = looked.repartition("pivot", "i", "j").sortWithinPartitions("pivot", "i", "j", "n")
     members = looked.mapInPandas(_region_survivors(percent), "pivot long, node long").distinct()
     members = stage_table(members, "jaccard-survivors")
-    home = members.groupBy("node").agg(F.min("pivot").alias("pivot"))
-    bit = F.shiftrightunsigned(F.xxhash64("doc_id"), 64 - WANTED_BITS).alias("bit")
+    home = stage_table(members.groupBy("node").agg(F.min("pivot").alias("pivot")), "jaccard-home")
 
-    def content_of(nodes: DataFrame) -> DataFrame:
-        """(node, members): the sets of some nodes, made anew from their texts; a few more may come along."""
-        wanted = spark.sparkContext.broadcast(wanted_bits(nodes))
+    def content_of(held: DataFrame) -> DataFrame:
+        """(node, members): the sets of some nodes, made anew from their texts."""
+        keys = held.select("node").distinct().join(nodes.select("node", F.col("rep").alias("key")), "node")
+        keys = stage_table(keys, "jaccard-wanted")
+        wanted = spark.sparkContext.broadcast(wanted_bits(keys))
 
         def contents(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-            hashes = WordHash()
+            hashes, seen = WordHash(), set()
             for pdf in batches:
-                pdf = pdf[wanted.value[pdf["bit"].to_numpy()]]
-                yield pd.DataFrame({"node": pdf["doc_id"].to_numpy(), "members": [shingle_set(t, hashes, width).tobytes() for t in pdf["text"]]})
+                pdf = pdf[is_wanted(wanted.value, pdf["key"].to_numpy())].drop_duplicates("key")
+                pdf = pdf[np.array([k not in seen for k in pdf["key"].tolist()], dtype=bool)]
+                seen.update(pdf["key"].tolist())
+                yield pd.DataFrame({"key": pdf["key"].to_numpy(), "members": [shingle_set(t, hashes, width).tobytes() for t in pdf["text"]]})
 
-        return texts.select("doc_id", "text", bit).mapInPandas(contents, "node long, members binary")
+        made = texts.select("key", "text").mapInPandas(contents, "key long, members binary").join(keys, "key").select("node", "members")
+        return stage_table(made, "jaccard-content")
 
     first = components(join_regions(home.withColumn("known", F.col("node")), content_of(home), percent, region_limit))
     first = stage_table(first, "jaccard-first")
@@ -367,10 +460,41 @@ def jaccard_join(docs: DataFrame, percent: int = 85, width: int = 4, region_limi
     open_regions = stage_table(labelled.join(apart, "pivot", "left_semi"), "jaccard-open")
     edges = join_regions(open_regions, content_of(open_regions), percent, region_limit)
     linked = components(edges.unionByName(first.select(F.col("node").alias("u"), F.col("component").alias("v")))).withColumnRenamed("component", "root")
-    named = nodes.join(linked, "node", "left").select("a", "b", F.coalesce("root", "node").alias("component_id"))
-    full = rows.filter("n > 0").join(named, ["a", "b"]).select("doc_id", F.col("n").alias("n_shingles"), "component_id")
-    return full.unionByName(rows.filter("n = 0").select("doc_id", F.col("n").alias("n_shingles"), F.col("doc_id").alias("component_id")))
+    named = nodes.join(linked, "node", "left").withColumn("root", F.coalesce("root", "node"))
+    best = named.groupBy("root").agg(F.min(F.struct(F.col("first_doc").isNull(), "first_doc", "rep")).alias("x"))
+    named = named.join(best, "root").select("a", "b", F.col("x.first_doc").alias("component_id"), F.col("x.rep").alias("keeper"))
+    named = stage_table(named, "jaccard-named")
+    full = rows.filter("n > 0").join(named, ["a", "b"]).select("doc_id", "key", F.col("n").alias("n_shingles"), "component_id", (F.col("key") == F.col("keeper")).alias("kept"))
+    return full.unionByName(rows.filter("n = 0").select("doc_id", "key", F.col("n").alias("n_shingles"), F.col("doc_id").alias("component_id"), F.lit(True).alias("kept")))
+
+
+def jaccard_join(docs: DataFrame, percent: int = 85, width: int = 4, region_limit: int = REGION_LIMIT) -> DataFrame:
+    """(doc_id, text) -> (doc_id, n_shingles, component_id): documents link when 100 |A and B| >= percent |A or B|."""
+    return joined_rows(docs, percent, width, region_limit).select("doc_id", "n_shingles", "component_id")
+
+
+def one_of_each(docs: DataFrame, percent: int = 80, width: int = 5) -> DataFrame:
+    """docs with one row for each component, in all its columns; rows that repeat an id and its text are one."""
+    names = docs.columns
+    inner = [f"c{i}" for i in range(len(names))]
+    doc_id, text = inner[names.index("doc_id")], inner[names.index("text")]
+    kept = joined_rows(docs.select("doc_id", "text"), percent, width).filter("kept").select(F.col("key").alias("_key")).distinct()
+    held = docs.select(*[c.alias(n) for c, n in zip(quoted(names), inner, strict=True)]).withColumn("_key", row_key(F.col(doc_id), F.col(text))[0])
+    held = held.join(kept.hint("merge"), "_key", "left_semi").dropDuplicates(["_key"])
+    return held.select(*[F.col(i).alias(n) for i, n in zip(inner, names, strict=True)])
 
 
 def op8_jaccard_join(spark, sf_dir: str) -> DataFrame:
     return jaccard_join(read_table(spark, sf_dir, "documents"))
+
+
+ORACLE_SQL = r"""WITH RECURSIVE w AS (SELECT doc_id, list_filter(regexp_split_to_array(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[ 	
+
+]+'), lambda x: x <> '') AS ws FROM documents),
+s AS (SELECT DISTINCT doc_id, CASE WHEN len(ws) < 4 THEN array_to_string(ws, ' ') ELSE array_to_string(ws[i:i + 3], ' ') END AS g FROM (SELECT doc_id, ws, unnest(range(1, greatest(1, len(ws) - 3) + 1)) AS i FROM w WHERE len(ws) > 0)),
+n AS (SELECT doc_id, count(*) AS n FROM s GROUP BY doc_id),
+p AS (SELECT x.doc_id AS a, y.doc_id AS b, count(*) AS k FROM s x JOIN s y ON x.g = y.g AND x.doc_id <> y.doc_id GROUP BY 1, 2),
+l AS (SELECT a, b FROM p JOIN n u ON u.doc_id = a JOIN n v ON v.doc_id = b WHERE 100 * k >= 85 * (u.n + v.n - k)),
+r AS (SELECT a, b FROM l UNION SELECT r.a, l.b FROM r JOIN l ON r.b = l.a),
+c AS (SELECT a AS doc_id, min(b) AS least FROM r GROUP BY a)
+SELECT w.doc_id, coalesce(n.n, 0)::BIGINT AS n_shingles, least(w.doc_id, coalesce(c.least, w.doc_id)) AS component_id FROM w LEFT JOIN n USING (doc_id) LEFT JOIN c USING (doc_id)"""
