@@ -4,7 +4,7 @@ Kinds: email, ip, card, phone (the base kinds, always reported once confirmed),
 iban (mod-97) and national_id (only with a context word close by). All scans are linear in the text's length.
 
 Defined results: null or empty text has no span; repeated rows are scanned each; spans of one kind never overlap,
-spans of different kinds may. Extra columns are dropped.
+spans of different kinds may; an empty table gives an empty table. Extra columns, of any names, are dropped.
 """
 
 from __future__ import annotations
@@ -37,7 +37,7 @@ _NOT_DIGITS = str.maketrans("", "", " ().-+")
 #: Confidence of a confirmed span, what a context word within REACH characters adds, and the least score of added kinds.
 PRIOR = {"email": 0.9, "ip": 0.6, "card": 0.8, "phone": 0.6, "iban": 0.9, "national_id": 0.4}
 CONTEXT = {
-    "email": ("mail", "contact", "write"),
+    "email": ("mail", "email", "contact", "write"),
     "ip": ("ip", "host", "server", "address"),
     "card": ("card", "visa", "credit", "payment"),
     "phone": ("phone", "call", "tel", "fax", "mobile"),
@@ -45,6 +45,8 @@ CONTEXT = {
     "national_id": ("ssn", "social security", "national id", "taxpayer"),
 }
 BOOST, REACH, LEAST = 0.3, 40, 0.6
+#: Context words count as whole words: "hotel" is no "tel".
+_NEAR = {kind: re.compile(rf"(?<![^\W_])(?:{'|'.join(words)})(?![^\W_])") for kind, words in CONTEXT.items()}
 
 
 def luhn_ok(digits: str) -> bool:
@@ -117,7 +119,7 @@ def confirmed(kind: str, text: str) -> Iterator[tuple[int, int]]:
 
 def score(kind: str, text: str, start: int, end: int) -> float:
     near = text[max(0, start - REACH) : end + REACH].lower()
-    return min(1.0, PRIOR[kind] + (BOOST if any(w in near for w in CONTEXT[kind]) else 0.0))
+    return min(1.0, PRIOR[kind] + (BOOST if _NEAR[kind].search(near) else 0.0))
 
 
 def spans_of(text: str | None) -> list[tuple[str, int, int, float]]:
