@@ -24,6 +24,7 @@ from collections.abc import Iterator
 import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame
+from pyspark.sql import functions as F
 
 from .common import new_folder, read_table, stage_table
 
@@ -31,6 +32,8 @@ UNIT, TAR_BLOCK = 64, 512
 PNG_MAGIC = b"\x89PNG\r\n\x1a\n"
 HEADER_BYTES = 33
 SHARD_LIMIT = 256 << 20
+#: Bytes of a shard that one reading task takes together, about.
+READ_BYTES = 4 << 20
 PLACES = "doc_id long, n_bytes long, payload_bytes long, digest string, shard string, offset long, length long"
 META = "width long, height long, bit_depth int"
 READ_BACK = "doc_id long, n_bytes long, payload_bytes long, payload_sha256 string, tail_crc32 long, media_bytes long, media_sha256 string, feature string"
@@ -137,6 +140,13 @@ def store(docs: DataFrame, folder: str) -> DataFrame:
     return stage_table(docs.select("doc_id", "text").mapInPandas(write, PLACES), "media-places")
 
 
+def dealt_by_bytes(places: DataFrame) -> DataFrame:
+    """Places in reading order, stretches of READ_BYTES together: bytes, not rows, set how many tasks read back."""
+    total = places.agg(F.sum("length")).first()[0] or 0
+    stretch = F.floor(F.col("offset") / READ_BYTES)
+    return places.repartition(int(total // READ_BYTES) + 1, F.col("shard"), stretch).sortWithinPartitions("shard", "offset")
+
+
 def with_metadata(places: DataFrame, folder: str) -> DataFrame:
     """Fill width, height and bit depth by reading only the header bytes at each offset."""
     names = [f.name for f in places.schema]
@@ -186,5 +196,5 @@ def read_back(places: DataFrame, folder: str) -> DataFrame:
 
 def op4_media_columns(spark, sf_dir: str) -> DataFrame:
     folder = new_folder(spark, "media-shards")
-    places = store(read_table(spark, sf_dir, "documents"), folder)
+    places = dealt_by_bytes(store(read_table(spark, sf_dir, "documents"), folder))
     return read_back(with_metadata(places, folder), folder)
