@@ -121,40 +121,6 @@ def test_language_id(spark):
     assert langid.predict(ask.select("doc_id", "text"), none).filter("lang_pred <> 'und'").count() == 0
 
 
-def brute_line_dedup(texts):
-    """First occurrence of each multi-line chunk stays."""
-    seen, out = set(), []
-    for t in texts:
-        if t is None:
-            out.append(None)
-            continue
-        kept = []
-        for chunk in linededup.chunk_lines(t):
-            key = tuple(chunk)
-            if len(chunk) >= 2 and key in seen:
-                continue
-            seen.add(key)
-            kept += chunk
-        out.append("\n".join(kept))
-    return out
-
-
-def test_line_dedup_equals_brute_force(spark):
-    rng = random.Random(5)
-    shared = [prose(rng, 6) for _ in range(30)]
-    texts = []
-    for i in range(60):
-        lines = [prose(rng, 5) for _ in range(rng.randrange(0, 8))]
-        at = rng.randrange(0, 15)
-        texts.append("\n".join(lines[:3] + shared[at : at + 12] * (i % 3 > 0) + lines[3:]))
-    texts += [None, "", texts[0], texts[0], "a\nb", "a\nb", "\n\n\n\n"]
-    docs = make_docs(spark, texts).withColumnRenamed("extra", "chunk")  # a clashing name
-    rows = {r["doc_id"]: r for r in linededup.dedup_lines(docs).collect()}
-    assert [rows[i]["text"] for i in range(len(texts))] == brute_line_dedup(texts)
-    assert rows[0]["chunk"] == "x" and sum(r["n_removed"] for r in rows.values()) > 50
-    assert linededup.dedup_lines(docs.limit(0)).count() == 0
-
-
 def brute_repeated_runs(texts):
     """Lines of every run of two or more lines that began earlier somewhere are gone; runs of all lengths are listed."""
     first, out = {}, []
@@ -185,12 +151,30 @@ def test_repeated_passages_equal_brute_force_over_line_runs(spark):
     assert linededup.dedup_passages(docs.limit(0)).count() == 0
 
 
-def test_line_chunks_resist_shifts():
+def test_line_boundaries_resist_shifts(spark):
+    """What comes before a shared passage decides nothing, also where 200 lines are equal."""
     rng = random.Random(6)
-    lines = [prose(rng, 5) for _ in range(200)]
-    a, b = ({tuple(c) for c in linededup.chunk_lines("\n".join(x))} for x in (lines, ["new"] + lines))
-    assert len(a & b) >= len(a) - 2
-    assert all("\n".join(x for c in linededup.chunk_lines(t) for x in c) == t for t in ("", "a", "a\n", "\n\nx"))
+    lines = [prose(rng, 5) for _ in range(40)]
+    for shared in (lines, ["same"] * 200):
+        texts = ["\n".join(shared), "\n".join([*lines[:1][::-1], "new one", *shared]), "\n".join(["x", "y", "z", *shared, "end"])]
+        rows = {r["doc_id"]: r["text"] for r in linededup.dedup_passages(make_docs(spark, texts)).collect()}
+        assert rows == dict(enumerate(brute_repeated_runs(texts)))
+
+
+def test_line_dedup_keeps_rows_apart_by_id_and_text(spark):
+    docs = spark.createDataFrame([(1, "a\nb\nc", 5), (1, "d\ne\nf", 5), (1, "d\ne\nf", 5), (None, "a\nb", 5), (2, "q\nd\ne", None)], "doc_id long, text string, N_REMOVED int")
+    rows = linededup.dedup_passages(docs)
+    assert rows.columns == ["doc_id", "text", "N_REMOVED", "_n_removed"]
+    got = sorted((r["doc_id"] or 0, r["text"], r["_n_removed"]) for r in rows.collect())
+    # A null id is ordered as 0: its run is the first one.
+    assert got == [(0, "a\nb", 0), (1, "c", 2), (1, "d\ne\nf", 0), (1, "d\ne\nf", 0), (2, "q", 2)]
+
+
+def test_line_dedup_removes_nothing_under_a_clashing_hash(spark):
+    weak = lambda lines: np.array([[len(a), len(b)] for a, b in zip(lines, lines[1:])], dtype=np.int64).reshape(-1, 2)  # noqa: E731, B905
+    texts = ["aa\nbb\nlonger one\nlongest of all", "cc\ndd", "longer one\nlongest of all", "aa\nbb"]
+    rows = {r["doc_id"]: r["text"] for r in linededup.dedup_passages(make_docs(spark, texts), hashes=weak).collect()}
+    assert rows == {0: texts[0], 1: texts[1], 2: "", 3: texts[3]}
 
 
 def brute_jaccard(texts, percent=85, width=4):
@@ -233,6 +217,41 @@ def test_jaccard_join_equals_brute_force(spark, limit):
     assert [rows[i] for i in range(len(texts))] == brute_jaccard(texts)
 
 
+def test_jaccard_of_rows_with_equal_ids(spark):
+    rng = random.Random(33)
+    a, b = prose(rng, 60), prose(rng, 60)
+    rows = [(1, a), (1, b), (2, a + " xx"), (3, b + " yy"), (None, a + " zz"), (4, a), (4, a), (5, None), (5, None)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string").withColumn("key", F.lit(0)).withColumn("NODE", F.lit(0))
+    got = sorted((r["doc_id"] or 0, r["component_id"]) for r in jaccard.jaccard_join(docs).collect())
+    assert got == [(0, 1), (1, 1), (1, 1), (2, 1), (3, 1), (4, 1), (4, 1), (5, 5), (5, 5)]
+    kept = jaccard.one_of_each(docs)
+    assert kept.columns == ["doc_id", "text", "key", "NODE"] and sorted((r["doc_id"], r["text"] or "") for r in kept.collect()) == sorted([(1, a), (1, b), (5, "")])
+
+
+@pytest.mark.parametrize("limit", [6, 40])
+def test_large_regions_are_split_by_pivots(spark, limit):
+    """One region of everything: Voronoi regions with windows, then chunks, must lose no link."""
+    texts = [t for t in near_texts(34, 90) if t and t.strip()]
+    h = jaccard.WordHash()
+    sets = [jaccard.shingle_set(t, h, 4) for t in texts]
+    content = spark.createDataFrame([(i, bytearray(s.tobytes())) for i, s in enumerate(sets)], "node long, members binary")
+    members = content.select(F.lit(0).cast("long").alias("pivot"), "node", F.col("node").alias("known"))
+    parts, links = jaccard.split_regions(members, content, 85, limit)
+    assert links is not None and parts.groupBy("pivot").count().count() > 1
+    forest = components.UnionFind()
+    for r in jaccard.join_regions(members, content, 85, limit).collect():
+        forest.union(r["u"], r["v"])
+    assert [forest.find(i) for i in range(len(sets))] == [c for _, c in brute_jaccard(texts)]
+
+
+def test_wanted_keys_are_found(spark):
+    rng = np.random.default_rng(3)
+    keys = rng.integers(-(1 << 63), 1 << 63, 500)
+    bitmap = jaccard.wanted_bits(spark.createDataFrame(pd.DataFrame({"key": keys})))
+    assert jaccard.is_wanted(bitmap, keys).all() and jaccard.is_wanted(bitmap, rng.integers(-(1 << 63), 1 << 63, 2000)).mean() < 0.2
+    assert not jaccard.is_wanted(jaccard.wanted_bits(spark.createDataFrame([], "key long")), keys).any()
+
+
 def test_jaccard_empty(spark):
     assert jaccard.jaccard_join(make_docs(spark, ["a"]).limit(0)).count() == 0
 
@@ -249,13 +268,14 @@ def test_jaccard_regions_by_pivots(monkeypatch):
         assert [region.forest.find(i) for i in range(len(sets))] == [c for _, c in brute_jaccard(texts)]
 
 
-def test_embeddings_equal_brute_force(spark):
+@pytest.mark.parametrize(("block", "sigmas"), [(20, 5.0), (2000, None)])
+def test_embeddings_equal_brute_force(spark, block, sigmas):
     rng = np.random.default_rng(8)
     base = rng.normal(size=(12, 16))
     x = np.concatenate([base[rng.integers(0, 12, 150)] + rng.normal(size=(150, 16)) * 0.12, rng.normal(size=(60, 16))]).astype(np.float32)
     vectors = [v.tolist() for v in x] + [x[0].tolist(), x[0].tolist(), (2 * x[0]).tolist(), None, [0.0] * 16, [float("nan")] * 16, [float("inf")] + [1.0] * 15, [None] + [1.0] * 15]
     rows = spark.createDataFrame(list(enumerate(vectors)), "vec_id long, embedding array<float>")
-    got = {r["vec_id"]: r for r in pq.near_duplicates(rows, block=20).collect()}
+    got = {r["vec_id"]: r for r in pq.near_duplicates(rows, block=block, sigmas=sigmas, list_rows=20).collect()}
     n = len(vectors)
     good = [i for i, v in enumerate(vectors) if v and None not in v and np.isfinite(v).all() and np.any(v)]
     u = np.zeros((n, 16))
@@ -271,6 +291,16 @@ def test_embeddings_equal_brute_force(spark):
     assert pq.near_duplicates(rows.limit(0)).count() == 0
 
 
+def test_embeddings_of_odd_rows(spark):
+    rows = [(1, [1.0, 0.0]), (1, None), (2, [2.0, 0.0]), (3, [1.0, 0.0, 0.0]), (4, [1.0, 0.01, 0.0]), (5, [1.0, 0.001]), (6, [1.0]), (7, [0.0]), (1, [0.0, 1.0]), (8, [0.0, 1e300]), (None, [-1.0, 0.0]), (9, [0.0, 1.0])]
+    df = spark.createDataFrame(rows, "vec_id long, embedding array<double>")
+    got = pq.near_duplicates(df.withColumn("node", F.lit(1)).withColumn("list", F.lit("x")))
+    assert got.columns == ["vec_id", "n_links", "component_id", "kept"]
+    want = [(None, 0, None), (1, 0, 1), (1, 2, 1), (1, 2, 1), (2, 2, 1), (3, 1, 3), (4, 1, 3), (5, 2, 1), (6, 0, 6), (7, 0, 7), (8, 2, 1), (9, 2, 1)]
+    key = lambda r: (r[0] or 0, r[1])
+    assert sorted(((r["vec_id"], r["n_links"], r["component_id"]) for r in got.collect()), key=key) == sorted(want, key=key)
+
+
 def test_components_of_a_path(spark):
     order = list(range(40))
     random.Random(9).shuffle(order)
@@ -323,10 +353,35 @@ def test_sainte_lague_equals_highest_quotients(spark):
         t = [(f"s{i}", float(rng.randrange(1, 1000))) for i in range(12)]
         seats = sorted(((-v / (2 * k - 1), s) for s, v in t for k in range(1, n + 1)))[:n]
         want = {s: sum(1 for _, x in seats if x == s) for s, _ in t}
-        got = mixing.sainte_lague(spark.createDataFrame(t, "source string, target double"), F.lit(n))
+        got = mixing.sainte_lague(spark.createDataFrame(t, "source string, target double"), n)
         assert {r["source"]: r["quota"] for r in got.collect()} == want
-        shards = mixing.shard_quotas(got, 4).groupBy("source").agg(F.sum("blocks").alias("n")).collect()
-        assert {r["source"]: r["n"] for r in shards} == want
+        rows = [("x", i, int(v), n) for i, (_, v) in enumerate(t)]
+        seats = sorted(((-v / (2 * k - 1), i) for _, i, v, _ in rows for k in range(1, n + 1)))[:n]
+        shards = mixing.shard_quotas(spark.createDataFrame(rows, "source string, shard int, shard_size long, quota long")).collect()
+        assert {r["shard"]: r["blocks"] for r in shards} == {i: sum(1 for _, x in seats if x == i) for _, i, _, _ in rows}
+
+
+def test_mix_chooses_blocks_of_each_shard(spark):
+    """Quotas of the shards add up to their source's, and the words taken of a shard are its blocks."""
+    rng = random.Random(31)
+    docs = spark.createDataFrame([(i, prose(rng, rng.randrange(1, 60)), rng.choice("aabbbbc")) for i in range(900)], "doc_id long, text string, source string")
+    slim = mixing._placed(docs, 17).select("source", mixing.word_count(F.col("text")).alias("size"), "_order", "_lane", "_shard")
+    plan = mixing.planned(slim)
+    shards = plan.collect()
+    for s in "abc":
+        own = [r for r in shards if r["source"] == s]
+        assert sum(r["blocks"] for r in own) == own[0]["quota"] and len(own) > 1
+    taken = {(r["source"], r["_shard"]): r["n"] for r in mixing._taken(slim, plan, "source", F.col("size")).groupBy("source", "_shard").agg(F.sum("_taken").alias("n")).collect()}
+    for r in shards:
+        assert taken[r["source"], r["shard"]] == min(r["blocks"] * r["block"], 3 * r["shard_size"])
+
+
+def test_mix_is_the_same_by_broadcast_and_by_shuffle(spark, monkeypatch):
+    rng = random.Random(32)
+    docs = spark.createDataFrame([(i, prose(rng, rng.randrange(0, 30)), rng.choice(["a", "b", None])) for i in range(200)], "doc_id long, text string, source string")
+    one = sorted(map(tuple, mixing.mix(docs).select("doc_id", "taken").collect()))
+    monkeypatch.setattr(mixing, "BROADCAST_PLAN", 0)
+    assert one == sorted(map(tuple, mixing.mix(docs).select("doc_id", "taken").collect()))
 
 
 def test_first_words(spark):
