@@ -1,7 +1,9 @@
 """Markers: word n-grams of a least length that enough outlets use and that no longer n-gram covers as well.
 
-Default path: supported seeds, positions, runs, then one group per left-diverse seed in which the tails are parted by
+Default path: anchors, supported seeds, runs, then one group per left-diverse seed in which the tails are parted by
 their next word. A branching n-gram is a marker when no one-word extension, left or right, keeps its document set.
+Positions travel as 64-bit codes and (document, offset) references; words are cut from their documents last, as far as a
+marker may reach.
 """
 
 from __future__ import annotations
@@ -18,8 +20,6 @@ from ..stages import staged
 from . import seeds as S
 
 REPEAT = "words array<string>, n_words long, docs array<long>, n_outlets long, right_open boolean, left_open boolean"
-#: Occurrences of one seed above which its group is parted by the words that follow before a task takes it.
-HOT_SEED = 20_000
 
 
 def _branch(occurrences: list[tuple], depth: int) -> Iterator[tuple[int, list[tuple]]]:
@@ -40,7 +40,7 @@ def _branch(occurrences: list[tuple], depth: int) -> Iterator[tuple[int, list[tu
 
 def _repeats_of_group(min_outlets: int, min_words: int):
     def run(pdf: pd.DataFrame) -> pd.DataFrame:
-        occurrences = [(d, o, l, tuple(t)) for d, o, l, t in zip(pdf["doc_id"], pdf["outlet"], pdf["left_word"], pdf["tail"], strict=True)]
+        occurrences = [(d, o, l, tuple(t)) for d, o, l, t in zip(pdf["doc_id"], pdf["outlet"], pdf["left_code"].astype("Int64"), pdf["tail"], strict=True)]
         by_seed = defaultdict(list)  # fingerprints may collide: the words decide
         for o in occurrences:
             by_seed[o[3][:min_words]].append(o)
@@ -54,7 +54,7 @@ def _repeats_of_group(min_outlets: int, min_words: int):
                 for o in held:
                     if n < len(o[3]):
                         right[o[3][n]].add(o[0])
-                    if o[2] is not None:
+                    if o[2] is not pd.NA:
                         left[o[2]].add(o[0])
                 same = lambda sides: any(len(x) == len(docs) for x in sides.values())
                 rows.append((list(held[0][3][:n]), n, sorted(docs), len(outlets), not same(right), not same(left)))
@@ -63,21 +63,26 @@ def _repeats_of_group(min_outlets: int, min_words: int):
     return run
 
 
-def seeded(corpus: DataFrame, min_words: int, min_outlets: int) -> DataFrame:
-    """Supported positions with run_end and left_diverse."""
-    positions = S.seed_positions(corpus, min_words)
-    return staged(S.runs(S.prune_positions(positions, S.supported_seeds(positions, min_outlets))), "seeded")
+def supported_hits(corpus: DataFrame, min_words: int, min_outlets: int = 2) -> DataFrame:
+    """(doc_id, pos, fp1, fp2, left_diverse) of all windows that enough outlets use."""
+    positions = staged(S.anchored_positions(corpus, min_words, min_outlets), "positions")
+    seeds = staged(S.supported_seeds(positions, min_outlets).select("fp1", "fp2", "left_diverse"), "seeds")
+    return positions.join(seeds, ["fp1", "fp2"]).select("doc_id", "pos", "fp1", "fp2", "left_diverse")
 
 
-def repeats(corpus: DataFrame, min_words: int, min_outlets: int = 2) -> DataFrame:
+def repeats(corpus: DataFrame, min_words: int, min_outlets: int = 2, every_start: bool = False) -> DataFrame:
     """Branching n-grams that start at left-diverse seeds, with their documents and whether each side is open.
 
-    Tails reach to the end of the supported run and are cut from the words of their own document.
+    A marker starts nowhere else. every_start: all branching n-grams in full, as a tree over all documents has them.
     """
-    starts = seeded(corpus, min_words, min_outlets).filter("left_diverse")
-    at = starts.groupBy("doc_id").agg(F.collect_list(F.struct("fp1", "fp2", "pos", "left_word", "run_end")).alias("at"))
+    begun = staged(S.starts(corpus, supported_hits(corpus, min_words, min_outlets), min_words, every_start), "starts")
+    if every_start:
+        begun = begun.withColumn("tail_words", F.col("run_end") - F.col("pos") + min_words)
+    else:
+        begun = S.tail_lengths(begun, min_words)
+    at = begun.groupBy("doc_id").agg(F.collect_list(F.struct("fp1", "fp2", "pos", "left_code", "tail_words")).alias("at"))
     tails = corpus.select("doc_id", "outlet", "words").join(at, "doc_id").select("doc_id", "outlet", "words", F.explode("at").alias("a"))
-    tails = tails.select("a.fp1", "a.fp2", "doc_id", "outlet", "a.left_word", F.slice("words", F.col("a.pos") + 1, F.col("a.run_end") - F.col("a.pos") + min_words).alias("tail"))
+    tails = tails.select("a.fp1", "a.fp2", "doc_id", "outlet", "a.left_code", F.slice("words", F.col("a.pos") + 1, F.col("a.tail_words")).alias("tail"))
     return tails.groupBy("fp1", "fp2").applyInPandas(_repeats_of_group(min_outlets, min_words), REPEAT)
 
 
@@ -96,7 +101,7 @@ def pair_matches(corpus: DataFrame, min_words: int, min_outlets: int = 2) -> Dat
 def doubled_matches(corpus: DataFrame, min_words: int, min_outlets: int = 2) -> DataFrame:
     """Maximal matches by prefix doubling: classes of length n, 2n, 4n.. found by joining ranks n apart, then the
     longest common stretch of two occurrences of a seed by greedy descent over the classes."""
-    level = S.seed_positions(corpus, min_words).select("doc_id", "outlet", "pos", F.struct("fp1", "fp2").alias("c"), "left_word")
+    level = S.seed_positions(corpus, min_words).select("doc_id", "outlet", "pos", F.struct("fp1", "fp2").alias("c"), "left_code")
     levels, span = [], min_words
     while True:
         ok = level.groupBy("c").agg(S.enough_outlets(min_outlets).alias("_ok")).filter("_ok").select("c")
@@ -105,16 +110,18 @@ def doubled_matches(corpus: DataFrame, min_words: int, min_outlets: int = 2) ->
             break
         levels.append((span, level))
         right = level.select("doc_id", (F.col("pos") - span).alias("pos"), F.col("c").alias("c2"))
-        level = level.join(right, ["doc_id", "pos"]).select("doc_id", "outlet", "pos", F.struct(F.xxhash64("c", "c2").alias("fp1"), F.xxhash64(F.lit(7), "c2", "c").alias("fp2")).alias("c"), "left_word")
+        level = level.join(right, ["doc_id", "pos"]).select("doc_id", "outlet", "pos", F.struct(F.xxhash64("c", "c2").alias("fp1"), F.xxhash64(F.lit(7), "c2", "c").alias("fp2")).alias("c"), "left_code")
         span *= 2
+    if not levels:
+        return corpus.select("words").limit(0)
     base = levels[0][1]
     a, b = base.alias("a"), base.alias("b")
-    lefts = F.col("a.left_word").isNull() | F.col("b.left_word").isNull() | (F.col("a.left_word") != F.col("b.left_word"))
+    lefts = F.col("a.left_code").isNull() | F.col("b.left_code").isNull() | (F.col("a.left_code") != F.col("b.left_code"))
     pairs = a.join(b, F.col("a.c") == F.col("b.c")).filter((F.col("a.doc_id") < F.col("b.doc_id")) & lefts)
     pairs = pairs.select(F.col("a.doc_id").alias("d1"), F.col("a.pos").alias("p1"), F.col("b.doc_id").alias("d2"), F.col("b.pos").alias("p2"), F.lit(0).alias("n"))
     for length, lv in reversed(levels):  # windows of one length may overlap the stretch found: steps of one cover the rest
         x, y = lv.select(F.col("doc_id").alias("d1"), F.col("pos").alias("q1"), F.col("c").alias("c1")), lv.select(F.col("doc_id").alias("d2"), F.col("pos").alias("q2"), F.col("c").alias("c2"))
-        step = pairs.join(x, ["d1"]).filter(F.col("q1") == F.col("p1") + F.col("n")) if False else pairs.withColumn("q1", F.col("p1") + F.col("n")).withColumn("q2", F.col("p2") + F.col("n")).join(x, ["d1", "q1"], "left").join(y, ["d2", "q2"], "left")
+        step = pairs.withColumn("q1", F.col("p1") + F.col("n")).withColumn("q2", F.col("p2") + F.col("n")).join(x, ["d1", "q1"], "left").join(y, ["d2", "q2"], "left")
         pairs = staged(step.select("d1", "p1", "d2", "p2", (F.col("n") + F.when(F.col("c1") == F.col("c2"), length).otherwise(0)).alias("n")), "doubling-pairs")
     # What is left over is shorter than min_words: compare words directly.
     texts = corpus.select("doc_id", "words")
