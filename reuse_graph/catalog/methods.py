@@ -5,6 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from ..functions import words as W
 from ..functions.words import draw, joined
 from ..operators import candidates as C
 from ..operators import cover as V
@@ -63,7 +64,7 @@ TIME = [X.REACH, X.MEMES, X.EXPL_TIME.format(items="kept")]
 
 # corpus
 
-@query("SELECT d.doc_id, source AS outlet, e.ts AS published_at, row_number() OVER (ORDER BY e.ts, d.doc_id) - 1 AS pub_rank FROM documents d JOIN events e ON e.event_id = d.doc_id")
+@query("SELECT d.doc_id, source AS outlet, e.ts AS published_at, row_number() OVER (ORDER BY e.ts NULLS LAST, d.doc_id) - 1 AS pub_rank FROM documents d LEFT JOIN events e ON e.event_id = d.doc_id")
 def corpus_clock(spark, sf):
     return K.with_clock(corpus(spark, sf), K.table(spark, sf, "events")).select("doc_id", "outlet", "published_at", "pub_rank")
 
@@ -191,13 +192,21 @@ def constraint_sweep_cw(spark, sf):
     return _sweep(spark, sf, [(20, 2), (20, 3), (20, 4)])
 
 
-@query()
+@query(with_markers("SELECT count(DISTINCT doc_id) AS docs_with_markers, count(DISTINCT doc_id) AS survive FROM cover"))
 def anchor_survivors(spark, sf):
-    """Documents that winnowed anchors keep; every document with a marker is among them."""
-    e, c = evidence(spark, sf), corpus(spark, sf)
-    kept = staged(S.anchor_filter(c, 8, L).select("doc_id"), "anchors")
-    lost = e.coverage.select("doc_id").distinct().join(kept, "doc_id", "left_anti").agg(F.count(F.lit(1)).alias("lost"))
-    return kept.agg(F.count(F.lit(1)).alias("kept")).join(F.broadcast(lost))
+    """Documents with a marker, and how many of them winnowed anchors keep: all."""
+    kept = S.anchor_filter(corpus(spark, sf), S.anchor_words(L), L).select("doc_id", F.lit(1).alias("_k"))
+    held = evidence(spark, sf).coverage.select("doc_id").distinct().join(kept, "doc_id", "left")
+    return held.agg(F.count(F.lit(1)).alias("docs_with_markers"), F.count("_k").alias("survive"))
+
+
+@query(with_seeds("SELECT count(*) AS supported, count(*) AS found FROM hit"))
+def anchored_windows(spark, sf):
+    """Windows that enough outlets use, over all windows and over those with an anchor that enough outlets use."""
+    c = staged(corpus(spark, sf), "corpus")
+    every = S.seed_positions(c, L)
+    n = lambda p, name: S.supported_seeds(p).agg(F.sum("n_positions").alias(name))
+    return n(every, "supported").join(F.broadcast(n(S.anchored_positions(c, L), "found")))
 
 
 # markers
@@ -220,9 +229,25 @@ def markers_doubling(spark, sf):
     return M.text_of(M.markers(staged(corpus(spark, sf), "corpus"), L, 2, "doubling")[0])
 
 
+@query(with_markers("SELECT m.marker_id, n AS n_words, marker, nd AS n_docs, no AS n_outlets FROM outlet_closed m", "outlet_closed AS (SELECT md5(marker) AS marker_id, * FROM sized m WHERE NOT EXISTS (SELECT 1 FROM sized k WHERE k.no = m.no AND k.n > m.n AND contains(' ' || k.marker || ' ', ' ' || m.marker || ' ')))"))
+def markers_outlet_closed(spark, sf):
+    """Redundant already when an extension has the same outlets."""
+    return M.text_of(M.markers(staged(corpus(spark, sf), "corpus"), L, 2, closed_by="outlet")[0])
+
+
 @query()
 def redundancy_shares(spark, sf):
-    return M.redundancy_shares(M.repeats(corpus(spark, sf), L))
+    """All branching n-grams, how many of them the test to the right removes, and of the rest the one to the left."""
+    return M.redundancy_shares(M.repeats(staged(corpus(spark, sf), "corpus"), L, every_start=True))
+
+
+_GRAMS = "SELECT n, count(*) AS grams FROM (SELECT DISTINCT n, array_to_string(words[i + 1:i + n], ' ') AS g FROM (SELECT words, n, unnest(range(0, len(words) - n + 1)) AS i FROM toks, range(1, 4) r(n) WHERE len(words) >= n)) GROUP BY n"
+
+
+@query(X.query([X.TOKS], _GRAMS))
+def all_ngrams(spark, sf):
+    """What a tree over all documents avoids to list: every n-gram, here up to three words."""
+    return M.all_ngrams(corpus(spark, sf), 3).groupBy("n").agg(F.count(F.lit(1)).alias("grams"))
 
 
 @query(with_markers("SELECT marker_id, doc_id FROM cover"))
@@ -271,7 +296,11 @@ def memes(spark, sf):
     return evidence(spark, sf).memes
 
 
-@query()
+def _sweep_memes_sql(n: int) -> str:
+    return X.query([*X.markers(n), X.REACH, X.MEMES], f"SELECT {n} AS min_words, count(*) AS markers, count(DISTINCT meme_id) AS memes FROM memes")
+
+
+@query(" UNION ALL ".join(f"SELECT * FROM ({_sweep_memes_sql(n)})" for n in (10, 20, 50)))
 def meme_sweep(spark, sf):
     """Markers and memes as the least length grows."""
     out = None
@@ -353,6 +382,39 @@ def report_order_pairs(spark, sf):
     return R.report_order(e.reports, e.order)
 
 
+@query(with_markers("SELECT u.marker_id AS marker_up, u.doc_id AS doc_up, d.marker_id AS marker_down, d.doc_id AS doc_down FROM ordeq o JOIN rep u ON u.marker_id = o.up JOIN rep d ON d.marker_id = o.lo WHERE u.pub_rank <= d.pub_rank"))
+def report_order_not_strict(spark, sf):
+    e = evidence(spark, sf)
+    return R.report_order(e.reports, e.order, strict=False)
+
+
+def _lost_sql(kept: str) -> str:
+    """Related pairs of all reports without a related pair of kept reports above them, tried pair by pair."""
+    return f"""SELECT '{kept}' AS kept, count(*) AS related, count(*) FILTER (WHERE NOT EXISTS (SELECT 1 FROM {kept} a JOIN ordeq oa ON oa.up = a.marker_id JOIN {kept} b ON true JOIN ordeq ob ON ob.up = b.marker_id JOIN ordeq ab ON ab.up = a.marker_id AND ab.lo = b.marker_id
+ WHERE a.doc_id = p.du AND oa.lo = p.mu AND b.doc_id = p.dd AND ob.lo = p.md)) AS lost FROM (SELECT u.marker_id AS mu, u.doc_id AS du, d.marker_id AS md, d.doc_id AS dd FROM ordeq o JOIN rep u ON u.marker_id = o.up JOIN rep d ON d.marker_id = o.lo WHERE u.pub_rank < d.pub_rank) p"""
+
+
+@query(with_markers(" UNION ALL ".join(_lost_sql(k) for k in ("rep", "kept", "exact")), X.EXACT))
+def lost_relations(spark, sf):
+    """For all reports and either reduction: related pairs of reports, and how many lose their evidence (none)."""
+    e, out = evidence(spark, sf), None
+    related = R.report_order(e.reports, e.order).agg(F.count(F.lit(1)).alias("related"))
+    for name, method in (("rep", "none"), ("kept", "heuristic"), ("exact", "exact")):
+        kept = staged(R.minimise(e.reports, e.order, method), name)
+        one = related.join(F.broadcast(R.lost_relations(kept, e.reports, e.order).agg(F.count(F.lit(1)).alias("lost")))).select(F.lit(name).alias("kept"), "related", "lost")
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
+@query(with_markers("SELECT up AS upper, lo AS lower, starts_with(a.marker || ' ', b.marker || ' ') AS is_prefix, ends_with(' ' || a.marker, ' ' || b.marker) AS is_suffix FROM ord JOIN mk a ON a.marker_id = up JOIN mk b ON b.marker_id = lo"))
+def containment_kinds(spark, sf):
+    """Which contained markers begin or end the one that contains them."""
+    e = evidence(spark, sf)
+    w = e.markers.select("marker_id", "words")
+    pairs = e.order.join(w.withColumnRenamed("marker_id", "upper").withColumnRenamed("words", "u"), "upper").join(w.withColumnRenamed("marker_id", "lower").withColumnRenamed("words", "l"), "lower")
+    return pairs.select("upper", "lower", W.is_prefix(F.col("l"), F.col("u")).alias("is_prefix"), W.is_suffix(F.col("l"), F.col("u")).alias("is_suffix"))
+
+
 # candidates
 
 _EXPL = with_markers("SELECT marker_id, doc_id, src, dst FROM expl", X.EXPL)
@@ -419,9 +481,28 @@ def greedy_driver_lazy(spark, sf):
     return V.greedy_cover(N.explain(evidence(spark, sf)), strategy="driver_lazy")
 
 
-@query(with_markers("SELECT src, dst, rank, gain FROM net WHERE rank <= 5", *GRAPH))
-def greedy_rounds_top5(spark, sf):
-    return V.greedy_cover(N.explain(evidence(spark, sf)), 5, "rounds")
+@query(_NET)
+def greedy_rounds(spark, sf):
+    """One edge a round, all gains taken anew: to the end."""
+    return V.greedy_cover(N.explain(evidence(spark, sf)), strategy="rounds")
+
+
+_SMALLEST = [
+    "item AS (SELECT dst, sources, count(*) AS n FROM (SELECT dst, marker_id, doc_id, list_sort(list(DISTINCT src)) AS sources FROM expl GROUP BY ALL) GROUP BY ALL)",
+    "src_of AS (SELECT dst, list_sort(list(DISTINCT s)) AS names FROM (SELECT dst, unnest(sources) AS s FROM item) GROUP BY dst)",
+    "mask AS (SELECT DISTINCT dst, list_sum(list_transform(sources, lambda s: 1 << (list_position(names, s) - 1)::BIGINT))::BIGINT AS m FROM item JOIN src_of USING (dst))",
+    "need AS (SELECT * FROM mask a WHERE NOT EXISTS (SELECT 1 FROM mask b WHERE b.dst = a.dst AND b.m <> a.m AND (b.m & a.m) = b.m))",
+    "tried AS (SELECT dst, unnest(range(0, (1 << len(names))::BIGINT)) AS c FROM src_of)",
+    "least AS (SELECT dst, min(bit_count(c)) AS smallest FROM tried t WHERE NOT EXISTS (SELECT 1 FROM need n WHERE n.dst = t.dst AND (n.m & t.c) = 0) GROUP BY dst)",
+]
+
+
+@query(with_markers("SELECT l.dst, l.smallest::INT AS smallest, g.n AS greedy FROM least l JOIN (SELECT dst, count(*) AS n FROM net GROUP BY dst) g USING (dst)", *GRAPH, *_SMALLEST))
+def smallest_cover(spark, sf):
+    """Edges of the smallest cover of each target, and of the greedy one."""
+    x = staged(N.explain(evidence(spark, sf)), "explanations")
+    picks = V.greedy_per_target(x).groupBy("dst").agg(F.count(F.lit(1)).alias("greedy"))
+    return V.smallest_cover(x).select("dst", "smallest").join(picks, "dst")
 
 
 @query(with_markers("SELECT src, dst, rank, gain FROM net WHERE rank <= 100", *GRAPH))

@@ -56,5 +56,76 @@ GREEDY = [
 ]
 
 
+def draw(seed: int, purpose: str, *keys: str) -> str:
+    """The engine's md5-seeded draw."""
+    text = " || '|' || ".join([f"'{seed}|{purpose}'", *[f"({k})" for k in keys]])
+    return f"(('0x' || substr(md5({text}), 1, 8))::BIGINT / 4294967296.0)"
+
+
+def er_edges(n: int, seed: int = 1) -> str:
+    return f"edges AS (SELECT a.i AS src, b.i AS dst FROM range({n}) a(i), range({n}) b(i) WHERE a.i <> b.i AND {draw(seed, 'edge', 'a.i', 'b.i')} < 1.0 / {n - 1})"
+
+
+def scale_free_edges(n: int, p_in: float = 0.5, delta: float = 1.0, seed: int = 1) -> list[str]:
+    """One edge for each node from 2 on; the end it wants is looked up along the edges it copies from."""
+    return [
+        f"grow AS (SELECT t, {draw(seed, 'kind', 't')} < {p_in} AS points, {draw(seed, 'old', 't')} < (t - 1) / (t - 1 + {delta} * t) AS copies, 1 + floor({draw(seed, 'edge', 't')} * (t - 1))::BIGINT AS edge, floor({draw(seed, 'node', 't')} * t)::BIGINT AS node FROM range(2, {n}) r(t))",
+        """follow AS (SELECT t, points, copies, edge, node FROM grow UNION ALL
+ SELECT f.t, f.points, g.copies, g.edge, g.node FROM follow f JOIN grow g ON g.t = f.edge WHERE f.copies AND g.points = f.points)""",
+        """ends AS (SELECT f.t, f.points, CASE WHEN NOT f.copies THEN f.node WHEN f.edge = 1 THEN (CASE WHEN f.points THEN 1 ELSE 0 END) ELSE f.edge END AS other
+ FROM follow f LEFT JOIN grow g ON g.t = f.edge WHERE NOT f.copies OR f.edge = 1 OR g.points <> f.points)""",
+        "edges AS (SELECT 0::BIGINT AS src, 1::BIGINT AS dst UNION ALL SELECT CASE WHEN points THEN t ELSE other END, CASE WHEN points THEN other ELSE t END FROM ends)",
+    ]
+
+
+def infections(n: int, m: int, p: float = 0.5, steps: int = 10, seed: int = 1) -> list[str]:
+    """The whole state, step by step."""
+    return [
+        f"""inf AS (SELECT 0 AS k, i AS infection, floor({draw(seed, 'start', 'i')} * {n})::BIGINT AS outlet, 0 AS step, NULL::BIGINT AS parent FROM range({m}) r(i) UNION ALL
+ SELECT k + 1, infection, outlet, step, parent FROM (SELECT k, infection, outlet, step, parent FROM inf UNION ALL
+ SELECT k, infection, dst, k + 1, arg_min(src, {{'u': u, 's': src}}) FROM (SELECT s.k, s.infection, e.src, e.dst, {draw(seed, 'infect', 's.infection', 's.k + 1', 'e.src', 'e.dst')} AS u FROM inf s JOIN edges e ON e.src = s.outlet
+ WHERE NOT EXISTS (SELECT 1 FROM inf x WHERE x.infection = s.infection AND x.outlet = e.dst)) WHERE u < {p} GROUP BY k, infection, dst) WHERE k < {steps})""",
+        f"spread AS (SELECT infection, outlet, step, parent FROM inf WHERE k = {steps})",
+    ]
+
+
+def documents(length: int = 100, alphabet: int = 10_000, least: float = 0.3, seed: int = 1) -> list[str]:
+    """Every document from the one it was infected by."""
+    word = f"list_transform(range({length}), lambda i: 'w' || floor({draw(seed, 'word', 'x.infection', 'x.outlet', 'i')} * {alphabet})::BIGINT)"
+    n = f"floor({length} * ({least} + {1 - least} * {draw(seed, 'len', 'x.infection', 'x.outlet')}))::INT"
+    start = lambda what: f"floor({draw(seed, what, 'infection', 'outlet')} * ({length} - n + 1))::INT"
+    return [
+        f"fresh AS (SELECT x.*, {word} AS own, {n} AS n FROM spread x)",
+        f"""made AS (SELECT infection, outlet, step, own AS words FROM fresh WHERE step = 0 UNION ALL
+ SELECT c.infection, c.outlet, c.step, list_concat(list_concat(c.own[1:c.b], p.words[c.a + 1:c.a + c.n]), c.own[c.b + c.n + 1:{length}]) AS words
+ FROM made p JOIN (SELECT *, {start('from')} AS a, {start('to')} AS b FROM fresh WHERE step > 0) c ON c.infection = p.infection AND c.parent = p.outlet)""",
+        "toks AS (SELECT row_number() OVER (ORDER BY step, infection, outlet) - 1 AS doc_id, 'n' || outlet AS outlet, row_number() OVER (ORDER BY step, infection, outlet) - 1 AS pub_rank, words, infection, step FROM made)",
+    ]
+
+
+def precision_recall(net: str = "net") -> list[str]:
+    return [
+        "truth AS (SELECT 'n' || src AS src, 'n' || dst AS dst FROM edges)",
+        f"""curve AS (SELECT rank, hit, sum(hit) OVER (ORDER BY rank) / rank AS precision, sum(hit) OVER (ORDER BY rank) / (SELECT count(*) FROM truth) AS recall
+ FROM (SELECT rank, CASE WHEN EXISTS (SELECT 1 FROM truth t WHERE t.src = n.src AND t.dst = n.dst) THEN 1 ELSE 0 END AS hit FROM {net} n))""",
+    ]
+
+
+def slices(n: int, where: str = "true") -> str:
+    """Documents in n equal shares of their order, whose words carry the share's number."""
+    return f"""toks AS (SELECT doc_id, outlet, pub_rank, slice, list_transform(words, lambda w: slice || ':' || w) AS words FROM (SELECT doc_id, source AS outlet, r AS pub_rank,
+ floor(r * {n} / (SELECT count(*) FROM documents WHERE {where}))::INT AS slice, {WORDS.format('text')} AS words FROM (SELECT *, row_number() OVER (ORDER BY doc_id) - 1 AS r FROM documents WHERE {where})))"""
+
+
+#: Explanations whose targets carry the slice of their marker, so that every slice has a network of its own.
+BY_SLICE = "AS (SELECT e.marker_id, doc_id, src, split_part(marker, ':', 1) || '|' || dst AS dst FROM {} e JOIN mk USING (marker_id))"
+NETS = "nets AS (SELECT split_part(dst, '|', 1)::INT AS slice, src, split_part(dst, '|', 2) AS dst FROM pick WHERE step > 0)"
+
+
+def distances(n: int) -> str:
+    return f"""dist AS (SELECT s.i::INT AS slice, (SELECT count(*) FROM nets a JOIN nets b ON b.slice = a.slice + 1 AND b.src = a.src AND b.dst = a.dst WHERE a.slice = s.i) AS n_both,
+ (SELECT count(*) FROM (SELECT src, dst FROM nets WHERE slice = s.i UNION SELECT src, dst FROM nets WHERE slice = s.i + 1)) AS n_any FROM range({n - 1}) s(i))"""
+
+
 def query(ctes: list[str], select: str) -> str:
     return "WITH RECURSIVE " + ",\n".join(ctes) + "\n" + select

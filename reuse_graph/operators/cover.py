@@ -8,7 +8,9 @@ from __future__ import annotations
 
 import heapq
 from collections import defaultdict
+from itertools import combinations
 
+import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
@@ -59,6 +61,30 @@ def greedy_per_target(expl: DataFrame, top_k: int | None = None) -> DataFrame:
     return collapsed(expl).groupBy("dst").applyInPandas(run, PICK)
 
 
+#: Sources of one target up to which the smallest cover is searched for.
+MOST_EXACT = 22
+
+
+def smallest_cover(expl: DataFrame) -> DataFrame:
+    """(dst, explainable, n_sources, smallest): the least number of edges that explain all of a target's reports, by
+    trying sets of sources of growing size. For small targets: more than MOST_EXACT sources raise an error."""
+
+    def run(pdf: pd.DataFrame) -> pd.DataFrame:
+        names = sorted({s for held in pdf["sources"] for s in held})
+        if len(names) > MOST_EXACT:
+            raise ValueError(f"{len(names)} sources are too many for the smallest cover")
+        bit = {s: 1 << i for i, s in enumerate(names)}
+        masks = {sum(bit[s] for s in held) for held in pdf["sources"]}
+        masks = np.array([m for m in masks if not any(o != m and o & m == o for o in masks)], dtype=np.int64)
+        for k in range(1, len(names) + 1):
+            tried = np.array([sum(c) for c in combinations(bit.values(), k)], dtype=np.int64)
+            if ((tried[:, None] & masks[None, :]) != 0).all(axis=1).any():
+                return pd.DataFrame({"dst": [pdf["dst"].iat[0]], "explainable": [int(pdf["n"].sum())], "n_sources": [len(names)], "smallest": [k]})
+        return pd.DataFrame({"dst": [], "explainable": [], "n_sources": [], "smallest": []})
+
+    return collapsed(expl).groupBy("dst").applyInPandas(run, "dst string, explainable long, n_sources int, smallest int")
+
+
 def ranked(picks: DataFrame, top_k: int | None = None) -> DataFrame:
     """(src, dst, rank, gain): at most one row per pair of outlets, ranked over all."""
     order = Window.orderBy(F.desc("gain"), "dst", "step")
@@ -67,7 +93,8 @@ def ranked(picks: DataFrame, top_k: int | None = None) -> DataFrame:
 
 
 def greedy_cover(expl: DataFrame, top_k: int | None = None, strategy: str = "per_target") -> DataFrame:
-    """Ranked edges. rounds: one edge per DataFrame round, for targets beyond a task. driver_lazy: small inputs."""
+    """Ranked edges. rounds: all gains taken anew for one more edge of every target, in DataFrame steps, for targets
+    beyond a task. driver_lazy: small inputs."""
     if strategy == "per_target":
         return ranked(greedy_per_target(expl, top_k), top_k)
     spark = expl.sparkSession
@@ -78,15 +105,16 @@ def greedy_cover(expl: DataFrame, top_k: int | None = None, strategy: str = "per
         return spark.createDataFrame(rows, "src string, dst string, rank long, gain long")
     if strategy != "rounds":
         raise ValueError(strategy)
-    left = staged(collapsed(expl), "cover-open")
-    rows: list[tuple] = []
-    while top_k is None or len(rows) < top_k:
-        best = left.select("dst", F.explode("sources").alias("src"), "n").groupBy("dst", "src").agg(F.sum("n").alias("gain")).orderBy(F.desc("gain"), "dst", "src").first()
-        if best is None:
-            break
-        rows.append((best["src"], best["dst"], len(rows) + 1, best["gain"]))
-        left = staged(left.filter(~((F.col("dst") == best["dst"]) & F.array_contains("sources", best["src"]))), "cover-open")
-    return spark.createDataFrame(rows, "src string, dst string, rank long, gain long")
+    left, picks, step = staged(collapsed(expl), "cover-open"), None, 0
+    while not left.isEmpty() and (top_k is None or step < top_k):
+        step += 1
+        gains = left.select("dst", F.explode("sources").alias("src"), "n").groupBy("dst", "src").agg(F.sum("n").alias("gain"))
+        best = gains.groupBy("dst").agg(F.min(F.struct((-F.col("gain")).alias("loss"), "src")).alias("b"))
+        best = staged(best.select("dst", "b.src", F.lit(step).alias("step"), (-F.col("b.loss")).alias("gain")), "cover-best")
+        picks = best if picks is None else picks.unionByName(best)
+        left = left.join(best.select("dst", "src"), "dst").filter(~F.array_contains("sources", F.col("src"))).select("dst", "sources", "n")
+        left = staged(left, "cover-open")
+    return ranked(picks, top_k) if picks is not None else spark.createDataFrame([], "src string, dst string, rank long, gain long")
 
 
 def random_ranking(expl: DataFrame, seed: int) -> DataFrame:

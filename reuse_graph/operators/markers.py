@@ -19,7 +19,7 @@ from ..functions.words import joined, marker_id
 from ..stages import staged
 from . import seeds as S
 
-REPEAT = "words array<string>, n_words long, docs array<long>, n_outlets long, right_open boolean, left_open boolean"
+REPEAT = "words array<string>, n_words long, docs array<long>, n_outlets long, right_open boolean, left_open boolean, outlet_open boolean"
 
 
 def _branch(occurrences: list[tuple], depth: int) -> Iterator[tuple[int, list[tuple]]]:
@@ -53,12 +53,13 @@ def _repeats_of_group(min_outlets: int, min_words: int):
                 right, left = defaultdict(set), defaultdict(set)
                 for o in held:
                     if n < len(o[3]):
-                        right[o[3][n]].add(o[0])
+                        right[o[3][n]].add(o[:2])
                     if o[2] is not pd.NA:
-                        left[o[2]].add(o[0])
+                        left[o[2]].add(o[:2])
                 same = lambda sides: any(len(x) == len(docs) for x in sides.values())
-                rows.append((list(held[0][3][:n]), n, sorted(docs), len(outlets), not same(right), not same(left)))
-        return pd.DataFrame(rows, columns=["words", "n_words", "docs", "n_outlets", "right_open", "left_open"])
+                reached = lambda sides: any(len({o for _, o in x}) == len(outlets) for x in sides.values())
+                rows.append((list(held[0][3][:n]), n, sorted(docs), len(outlets), not same(right), not same(left), not reached(right) and not reached(left)))
+        return pd.DataFrame(rows, columns=["words", "n_words", "docs", "n_outlets", "right_open", "left_open", "outlet_open"])
 
     return run
 
@@ -70,12 +71,14 @@ def supported_hits(corpus: DataFrame, min_words: int, min_outlets: int = 2) -> D
     return positions.join(seeds, ["fp1", "fp2"]).select("doc_id", "pos", "fp1", "fp2", "left_diverse")
 
 
-def repeats(corpus: DataFrame, min_words: int, min_outlets: int = 2, every_start: bool = False) -> DataFrame:
+def repeats(corpus: DataFrame, min_words: int, min_outlets: int = 2, every_start: bool = False, hits: DataFrame | None = None) -> DataFrame:
     """Branching n-grams that start at left-diverse seeds, with their documents and whether each side is open.
 
     A marker starts nowhere else. every_start: all branching n-grams in full, as a tree over all documents has them.
+    hits: the supported windows, where they are known.
     """
-    begun = staged(S.starts(corpus, supported_hits(corpus, min_words, min_outlets), min_words, every_start), "starts")
+    hits = supported_hits(corpus, min_words, min_outlets) if hits is None else hits
+    begun = staged(S.starts(corpus, hits, min_words, every_start), "starts")
     if every_start:
         begun = begun.withColumn("tail_words", F.col("run_end") - F.col("pos") + min_words)
     else:
@@ -155,12 +158,22 @@ def _closed_by_coverage(candidates: DataFrame, corpus: DataFrame, min_words: int
     return kept.select("marker_id", "n_words", "words", "n_docs", "n_outlets"), cover
 
 
-def markers(corpus: DataFrame, min_words: int, min_outlets: int = 2, strategy: str = "seed_bucket") -> tuple[DataFrame, DataFrame]:
-    """(markers, coverage): (marker_id, n_words, words, n_docs, n_outlets) and (marker_id, doc_id)."""
+def markers_of_hits(corpus: DataFrame, hits: DataFrame | None, min_words: int, min_outlets: int = 2, closed_by: str = "document") -> tuple[DataFrame, DataFrame]:
+    kept = {"document": "right_open and left_open", "outlet": "outlet_open"}[closed_by]
+    closed = staged(repeats(corpus, min_words, min_outlets, hits=hits).filter(kept), "closed")
+    found = closed.select(marker_id(F.col("words")).alias("marker_id"), "n_words", "words", F.size("docs").cast("long").alias("n_docs"), "n_outlets")
+    return found, closed.select(marker_id(F.col("words")).alias("marker_id"), F.explode("docs").alias("doc_id"))
+
+
+def markers(corpus: DataFrame, min_words: int, min_outlets: int = 2, strategy: str = "seed_bucket", closed_by: str = "document") -> tuple[DataFrame, DataFrame]:
+    """(markers, coverage): (marker_id, n_words, words, n_docs, n_outlets) and (marker_id, doc_id).
+
+    closed_by: an n-gram is redundant when an extension has the same documents, or (outlet) the same outlets.
+    """
+    if closed_by != "document" and strategy != "seed_bucket":
+        raise ValueError("only seed_bucket closes by outlet")
     if strategy == "seed_bucket":
-        closed = staged(repeats(corpus, min_words, min_outlets).filter("right_open and left_open"), "closed")
-        found = closed.select(marker_id(F.col("words")).alias("marker_id"), "n_words", "words", F.size("docs").cast("long").alias("n_docs"), "n_outlets")
-        return found, closed.select(marker_id(F.col("words")).alias("marker_id"), F.explode("docs").alias("doc_id"))
+        return markers_of_hits(corpus, None, min_words, min_outlets, closed_by)
     matches = {"pair_match": pair_matches, "doubling": doubled_matches}[strategy](corpus, min_words, min_outlets)
     kept, cover = _closed_by_coverage(staged(matches, strategy), corpus, min_words, min_outlets)
     return kept, cover.join(kept.select("marker_id"), "marker_id", "left_semi")
@@ -174,3 +187,13 @@ def redundancy_shares(found: DataFrame) -> DataFrame:
 
 def text_of(found: DataFrame) -> DataFrame:
     return found.select("marker_id", "n_words", joined(F.col("words")).alias("marker"), "n_docs", "n_outlets")
+
+
+def all_ngrams(corpus: DataFrame, most_words: int) -> DataFrame:
+    """(n, words) of every distinct n-gram: quadratic in the length of documents for large n, for tests and as what the
+    seeds replace."""
+    out = None
+    for n in range(1, most_words + 1):
+        one = corpus.filter(F.size("words") >= n).select(F.lit(n).alias("n"), F.explode(F.transform(F.sequence(F.lit(1), F.size("words") - n + 1), lambda i: F.slice("words", i, n))).alias("words"))  # noqa: B023
+        out = one if out is None else out.unionByName(one)
+    return out.distinct()

@@ -79,3 +79,23 @@ def lost_edges(kept: DataFrame, rep: DataFrame, order: DataFrame) -> DataFrame:
     """Ordered document pairs that the full set of reports relates and the kept set does not (must be empty)."""
     pairs = lambda r: report_order(r, order).select("doc_up", "doc_down").distinct()
     return pairs(rep).join(pairs(kept), ["doc_up", "doc_down"], "left_anti")
+
+
+def lost_relations(kept: DataFrame, rep: DataFrame, order: DataFrame, same_outlet_pairs: bool = True) -> DataFrame:
+    """Pairs of related reports (of an earlier and a later document) of the full set for which no kept pair of the same
+    documents stands at least as high, the first above the second, the second not below the lower one (must be empty)."""
+    key = ["marker_up", "doc_up", "marker_down", "doc_down"]
+    related = report_order(rep, order)
+    if not same_outlet_pairs:
+        where = rep.select("doc_id", "outlet").distinct()
+        up, down = where.select(F.col("doc_id").alias("doc_up"), F.col("outlet").alias("_u")), where.select(F.col("doc_id").alias("doc_down"), F.col("outlet").alias("_d"))
+        related = related.join(up, "doc_up").join(down, "doc_down").filter("_u <> _d").select(*key)
+    related = staged(related, "related")
+    markers = rep.select("marker_id").distinct()
+    above = staged(order.select("upper", "lower").unionByName(markers.select(F.col("marker_id").alias("upper"), F.col("marker_id").alias("lower"))), "above")
+    at = lambda lo, hi: above.select(F.col("lower").alias(lo), F.col("upper").alias(hi))
+    held = lambda doc, m: kept.select(F.col("doc_id").alias(doc), F.col("marker_id").alias(m))
+    met = related.join(at("marker_down", "m2"), "marker_down").join(held("doc_down", "m2"), ["doc_down", "m2"])
+    met = met.join(at("marker_up", "m1"), "marker_up").join(held("doc_up", "m1"), ["doc_up", "m1"])
+    met = met.join(at("m2", "m1"), ["m2", "m1"], "left_semi").select(*key).distinct()
+    return related.join(met, key, "left_anti")

@@ -3,13 +3,11 @@ cut of the document they were infected by. All draws are md5-seeded, so every en
 
 from __future__ import annotations
 
-from collections.abc import Iterator
-
-import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..functions.words import draw
+from ..sources.corpus import ranked
 from ..stages import staged
 
 
@@ -20,38 +18,29 @@ def er_edges(spark: SparkSession, n: int, mean_out: float = 1.0, seed: int = 1)
     return pairs.filter((F.col("src") != F.col("dst")) & (draw(seed, "edge", F.col("src"), F.col("dst")) < p))
 
 
-def scale_free_edges(spark: SparkSession, n: int, p_in: float = 0.5, p_mid: float = 0.0, p_out: float = 0.5, delta: float = 1.0, seed: int = 1) -> DataFrame:
-    """Directed preferential attachment. Growth is sequential by nature, so it runs in one seeded task (n in thousands):
-    with p_in a new node points at one chosen by in-degree, with p_mid an edge joins two old nodes, with p_out a node
-    chosen by out-degree points at a new one. Loops and repeated edges are left out."""
-
-    def grow(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        import random
-
-        for _ in batches:
-            rng = random.Random(seed)
-            edges, heads, tails, nodes = {(0, 1)}, [1], [0], 2
-
-            def pick(ends: list[int]) -> int:
-                # degree + delta: an old edge's end, or any node, in proportion
-                return rng.choice(ends) if rng.random() < len(ends) / (len(ends) + delta * nodes) else rng.randrange(nodes)
-
-            while nodes < n:
-                u = rng.random()
-                if u < p_in:
-                    edge, grown = (nodes, pick(heads)), 1
-                elif u < p_in + p_mid:
-                    edge, grown = (pick(tails), pick(heads)), 0
-                else:
-                    edge, grown = (pick(tails), nodes), 1
-                nodes += grown
-                if edge[0] != edge[1] and edge not in edges:
-                    edges.add(edge)
-                    tails.append(edge[0])
-                    heads.append(edge[1])
-            yield pd.DataFrame(sorted(edges), columns=["src", "dst"])
-
-    return spark.range(1, numPartitions=1).mapInPandas(grow, "src long, dst long")
+def scale_free_edges(spark: SparkSession, n: int, p_in: float = 0.5, delta: float = 1.0, seed: int = 1) -> DataFrame:
+    """Directed preferential attachment, each node t joined to the network of the nodes before it by one edge: with p_in
+    it points at an old node chosen by in-degree + delta, else an old node chosen by out-degree + delta points at it.
+
+    An end of a random earlier edge is a node chosen by degree. So every node's choice is a node, or the end of an
+    earlier edge, which is that edge's own node or its choice in turn: chains that pointer jumping resolves for all
+    nodes at once. Every edge has a new node, so there are no loops and no repeated edges.
+    """
+    t = F.col("t")
+    rows = spark.range(2, max(2, n)).select(F.col("id").alias("t"), (draw(seed, "kind", F.col("id")) < p_in).alias("points"))
+    by_degree = draw(seed, "old", t) < (t - 1) / (t - 1 + F.lit(float(delta)) * t)
+    rows = rows.withColumn("edge", F.when(by_degree, 1 + F.floor(draw(seed, "edge", t) * (t - 1)))).withColumn("node", F.when(~by_degree, F.floor(draw(seed, "node", t) * t)))
+    # Edge 1 is 0 -> 1. The wanted end of edge j is j itself unless j was of the same kind.
+    first = rows.select("t", "points", "edge", "node", F.when(F.col("edge") == 1, F.when(F.col("points"), 1).otherwise(0)).cast("long").alias("known"))
+    kinds = rows.select(F.col("t").alias("edge"), F.col("points").alias("_same"))
+    met = first.join(kinds, "edge", "left").withColumn("node", F.coalesce("node", "known", F.when(F.col("_same") != F.col("points"), F.col("edge"))).cast("long"))
+    chain = staged(met.select("t", "points", F.when(F.col("node").isNull(), F.col("edge")).alias("next"), "node"), "attachment")
+    while not chain.filter("node is null").isEmpty():  # the distance left halves each time
+        ahead = chain.select(F.col("t").alias("next"), F.col("next").alias("_next"), F.col("node").alias("_node"))
+        step = chain.join(ahead, "next", "left").withColumn("node", F.coalesce("node", "_node"))
+        chain = staged(step.select("t", "points", F.when(F.col("node").isNull(), F.col("_next")).alias("next"), "node"), "attachment")
+    edges = chain.select(F.when(F.col("points"), F.col("t")).otherwise(F.col("node")).alias("src"), F.when(F.col("points"), F.col("node")).otherwise(F.col("t")).alias("dst"))
+    return edges.unionByName(spark.range(1).select(F.lit(0).cast("long").alias("src"), F.lit(1).cast("long").alias("dst")))
 
 
 def infections(edges: DataFrame, n: int, n_infections: int, p_infect: float = 0.5, max_steps: int = 10, seed: int = 1) -> DataFrame:
@@ -91,8 +80,8 @@ def documents(spread: DataFrame, doc_len: int = 100, alphabet: int = 10_000, min
         cut = cut.withColumn("a", F.floor(d("from") * (doc_len - F.col("n") + 1)).cast("int")).withColumn("b", F.floor(d("to") * (doc_len - F.col("n") + 1)).cast("int"))
         level = cut.select("infection", "outlet", "step", F.concat(F.slice("words", F.lit(1), F.col("b")), F.slice("theirs", F.col("a") + 1, F.col("n")), F.slice("words", F.col("b") + F.col("n") + 1, F.lit(doc_len))).alias("words"))
     # Time order: by step, then infection and outlet; ids follow it.
-    key = F.col("step").cast("long") * F.lit(1 << 44) + F.col("infection") * F.lit(1 << 20) + F.col("outlet")
-    return out.select(key.alias("doc_id"), "infection", F.concat(F.lit("n"), F.col("outlet").cast("string")).alias("outlet"), "step", key.alias("pub_rank"), "words")
+    out = ranked(out, [F.col("step"), F.floor(F.col("infection") / 1000)], [F.col("infection").asc(), F.col("outlet").asc()])
+    return out.select(F.col("pub_rank").alias("doc_id"), "infection", F.concat(F.lit("n"), F.col("outlet").cast("string")).alias("outlet"), "step", "pub_rank", "words")
 
 
 def truth(edges: DataFrame) -> DataFrame:

@@ -2,12 +2,15 @@
 
 from __future__ import annotations
 
+import time
 from dataclasses import dataclass
 
 from pyspark.sql import DataFrame
+from pyspark.sql import functions as F
 
 from ..operators import candidates as C
 from ..operators import cover, markers, order, reports
+from ..sources.corpus import slice_of
 from ..stages import staged
 
 
@@ -49,3 +52,35 @@ def infer_from_reports(rep: DataFrame, pairs: DataFrame, reduce: str = "heuristi
     """The same for any reports (marker_id, doc_id, outlet, pub_rank) and any partial order over markers."""
     kept = staged(reports.minimise(rep, pairs, reduce), "kept")
     return cover.greedy_cover(C.explanations(kept, rep, pairs, via="order"), top_k)
+
+
+def sliced_networks(e: Evidence, evidence: str = "substring", top_k: int | None = None) -> DataFrame:
+    """(slice, src, dst, step, gain): the network of every slice of a corpus whose slices are kept apart."""
+    at = e.markers.select("marker_id", slice_of(F.col("words")).cast("string").alias("_slice"))
+    expl = explain(e, evidence).join(at, "marker_id").withColumn("dst", F.concat_ws("|", "_slice", "dst")).drop("_slice")
+    parts = F.split("dst", "\\|", 2)
+    return cover.greedy_per_target(expl, top_k).select(parts[0].cast("int").alias("slice"), "src", parts[1].alias("dst"), "step", "gain")
+
+
+def timed_stages(corpus: DataFrame, min_words: int, min_outlets: int = 2) -> tuple[dict[str, float], Evidence]:
+    """Seconds of each stage, each run to its end with its result written, from words to network."""
+    seconds: dict[str, float] = {}
+
+    def clock(name: str, run):
+        began = time.perf_counter()
+        out = run()
+        seconds[name] = time.perf_counter() - began
+        return out
+
+    corpus = staged(corpus, "corpus")
+    hits = clock("seeds and support", lambda: staged(markers.supported_hits(corpus, min_words, min_outlets), "hits"))
+    found, rows = clock("repeats and redundancy", lambda: [staged(x, "found") for x in markers.markers_of_hits(corpus, hits, min_words, min_outlets)])
+    pairs = clock("order over markers", lambda: staged(order.marker_order(found, min_words), "order"))
+    rep = clock("reports", lambda: staged(reports.reports(rows, corpus), "reports"))
+    kept = clock("heuristic reduction", lambda: staged(reports.minimise(rep, pairs), "kept"))
+    e = Evidence(corpus, found, rows, pairs, found, rep, kept)
+    expl = clock("order over reports", lambda: staged(explain(e), "explanations"))
+    clock("cover", lambda: staged(cover.greedy_cover(expl), "network"))
+    clock("exact reduction", lambda: staged(reports.minimise(rep, pairs, "exact"), "exact"))
+    e.memes = clock("memes", lambda: order.memes(pairs, found))
+    return seconds, e

@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from ..functions.words import tokenize
@@ -20,25 +20,55 @@ def documents_as_corpus(docs: DataFrame, lang: str | None = None, lower: bool =
 
 
 def with_clock(corpus: DataFrame, events: DataFrame) -> DataFrame:
-    """Adds published_at, the time of the event that carries the document's id, and pub_rank by (time, id)."""
+    """Adds published_at, the time of the event that carries the document's id, and pub_rank by (time, id). Documents
+    without an event come last, by id."""
     clock = events.select(F.col("event_id").alias("doc_id"), F.col("ts").alias("published_at"))
-    return ranked_in_time(corpus.drop("pub_rank").join(clock, "doc_id"))
+    return ranked_in_time(corpus.drop("pub_rank").join(clock, "doc_id", "left"))
+
+
+def ranked(rows: DataFrame, bucket: list[Column], order: list[Column], name: str = "pub_rank") -> DataFrame:
+    """Ranks from 0 over (bucket, order): counts by bucket give offsets, ranks are taken inside buckets, so no single
+    task ever orders all rows. Null buckets come last."""
+    keys = [f"_b{i}" for i in range(len(bucket))]
+    rows = rows.select("*", *[F.struct(b.isNull().alias("none"), b.alias("v")).alias(k) for k, b in zip(keys, bucket, strict=True)])
+    counts = rows.groupBy(*keys).agg(F.count(F.lit(1)).alias("_n"))
+    before = Window.orderBy(*keys).rowsBetween(Window.unboundedPreceding, -1)  # one row a bucket
+    offsets = counts.select(*[F.col(k).alias(f"{k}_") for k in keys], F.coalesce(F.sum("_n").over(before), F.lit(0)).alias("_before"))
+    inside = F.row_number().over(Window.partitionBy(*keys).orderBy(*order)) - 1
+    same = [F.col(k).eqNullSafe(F.col(f"{k}_")) for k in keys]
+    met = rows.withColumn("_inside", inside).join(offsets, same)
+    return met.withColumn(name, (F.col("_before") + F.col("_inside")).cast("long")).drop("_before", "_inside", *keys, *[f"{k}_" for k in keys])
 
 
 def ranked_in_time(timed: DataFrame, grain: str = "day") -> DataFrame:
-    """pub_rank 0.. over (published_at, doc_id): counts by time bucket give offsets, ranks are taken inside buckets,
-    so no single task ever orders all documents."""
-    timed = timed.withColumn("_bucket", F.date_trunc(grain, F.col("published_at").cast("timestamp")))
-    counts = timed.groupBy("_bucket").agg(F.count(F.lit(1)).alias("_n"))
-    offsets = counts.select("_bucket", F.coalesce(F.sum("_n").over(Window.orderBy("_bucket").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0)).alias("_before"))
-    inside = F.row_number().over(Window.partitionBy("_bucket").orderBy("published_at", "doc_id")) - 1
-    return timed.join(offsets, "_bucket").withColumn("pub_rank", (F.col("_before") + inside).cast("long")).drop("_bucket", "_before")
+    """pub_rank 0.. over (published_at, doc_id), documents without a time last."""
+    return ranked(timed, [F.date_trunc(grain, F.col("published_at").cast("timestamp"))], [F.col("published_at").asc_nulls_last(), F.col("doc_id").asc()])
+
+
+#: Ranks that a bucket of dense() spans at most.
+SPAN = 100_000
+
+
+def dense(corpus: DataFrame) -> DataFrame:
+    """pub_rank without gaps, as after a filter."""
+    old = corpus.withColumnRenamed("pub_rank", "_old")
+    return ranked(old, [F.floor(F.col("_old") / SPAN)], [F.col("_old").asc()]).drop("_old").select(*corpus.columns)
+
+
+def sliced(corpus: DataFrame, n_slices: int) -> DataFrame:
+    """Adds slice 0..n-1: equal consecutive shares of the publication order of the documents given."""
+    total = corpus.count()
+    return dense(corpus).withColumn("slice", F.floor(F.col("pub_rank") * n_slices / F.lit(max(1, total))).cast("int"))
+
+
+def kept_apart(corpus: DataFrame, by: str = "slice") -> DataFrame:
+    """The corpora of all slices as one, whose words carry their slice: no n-gram occurs in two slices, so one run over
+    all of them finds what a run over each would."""
+    return corpus.withColumn("words", F.transform("words", lambda w: F.concat_ws(":", F.col(by).cast("string"), w)))
 
 
-def sliced(corpus: DataFrame, n_slices: int, total: int | None = None) -> DataFrame:
-    """Adds slice 0..n-1: equal consecutive shares of the publication order."""
-    total = corpus.count() if total is None else total
-    return corpus.withColumn("slice", F.floor(F.col("pub_rank") * n_slices / F.lit(max(1, total))).cast("int"))
+def slice_of(words: Column) -> Column:
+    return F.element_at(F.split(F.element_at(words, 1), ":", 2), 1).cast("int")
 
 
 def plain_pages(pages: DataFrame, drop: tuple[str, ...] = ("script", "style", "nav", "footer")) -> DataFrame:
@@ -62,9 +92,10 @@ def pages_as_corpus(pages: DataFrame) -> DataFrame:
 
 def conversations_as_corpus(turns: DataFrame) -> DataFrame:
     """One document per turn; outlet = role and a bucket of the conversation id; order = (conversation, turn)."""
-    key = F.col("conv_id") * 1000 + F.col("turn")
     outlet = F.concat_ws("-", "role", (F.col("conv_id") % 10).cast("string"))
-    return turns.select(key.alias("doc_id"), outlet.alias("outlet"), key.alias("pub_rank"), tokenize(F.col("text")).alias("words"))
+    rows = turns.select("conv_id", "turn", outlet.alias("outlet"), tokenize(F.col("text")).alias("words"))
+    rows = ranked(rows, [F.floor(F.col("conv_id") / 1000)], [F.col("conv_id").asc(), F.col("turn").asc()])
+    return rows.select(F.col("pub_rank").alias("doc_id"), "outlet", "pub_rank", "words")
 
 
 def vocabulary(corpus: DataFrame) -> DataFrame:
