@@ -82,9 +82,9 @@ def synth_infection_starts(spark, sf):
     return Y.infections(Y.er_edges(spark, NODES, 1.0, 1), NODES, INFECTIONS).filter("step = 0").select("infection", "outlet")
 
 
-@query(X.query([*_ER, *_SPREAD], "SELECT infection, outlet, step, parent FROM spread"))
+@query(X.query([*_ER, *_SPREAD], "SELECT infection, outlet, step, coalesce(parent, -1) AS parent FROM spread"))
 def synth_infections(spark, sf):
-    return Y.infections(Y.er_edges(spark, NODES, 1.0, 1), NODES, INFECTIONS)
+    return Y.infections(Y.er_edges(spark, NODES, 1.0, 1), NODES, INFECTIONS).na.fill(-1, ["parent"])
 
 
 _MADE = [*_ER, *_SPREAD, *X.documents()]
@@ -217,9 +217,9 @@ _MOVED = f"""moved AS (SELECT replicate, src, dst FROM (SELECT r AS replicate, a
 _SWAP = [
     f"""swap AS (SELECT r, 0 AS t, (SELECT list(src ORDER BY i) FROM one) AS s, (SELECT list(dst ORDER BY i) FROM one) AS d, 0 AS accepted FROM range({SMALL_REPEATS}) x(r) UNION ALL
  SELECT r, t + 1, s, CASE WHEN ok THEN list_transform(d, lambda v, k: CASE WHEN k = i THEN d[j] WHEN k = j THEN d[i] ELSE v END) ELSE d END, accepted + CASE WHEN ok THEN 1 ELSE 0 END FROM
- (SELECT *, i <> j AND s[i] <> d[j] AND s[j] <> d[i] AND NOT list_contains(list_transform(list_zip(s, d), lambda e: e[1] || '>' || e[2]), s[i] || '>' || d[j]) AND NOT list_contains(list_transform(list_zip(s, d), lambda e: e[1] || '>' || e[2]), s[j] || '>' || d[i]) AS ok FROM
+ (SELECT *, i <> j AND s[i] <> d[j] AND s[j] <> d[i] AND NOT list_contains(list_transform(range(1, len(s) + 1), lambda q: s[q] || '>' || d[q]), s[i] || '>' || d[j]) AND NOT list_contains(list_transform(range(1, len(s) + 1), lambda q: s[q] || '>' || d[q]), s[j] || '>' || d[i]) AS ok FROM
  (SELECT *, 1 + floor({X.draw(1, 'swap', 'r', 't', chr(39) + 'i' + chr(39))} * len(s))::INT AS i, 1 + floor({X.draw(1, 'swap', 'r', 't', chr(39) + 'j' + chr(39))} * len(s))::INT AS j FROM swap WHERE t < {SMALL_FACTOR} * len(s))))""",
-    f"switched AS (SELECT replicate, list_extract(e, 1) AS src, list_extract(e, 2) AS dst, accepted FROM (SELECT r AS replicate, unnest(list_zip(s, d)) AS e, accepted FROM swap WHERE t = {SMALL_FACTOR} * len(s)))",
+    f"switched AS (SELECT r AS replicate, s[q] AS src, d[q] AS dst, accepted FROM (SELECT r, s, d, accepted, unnest(range(1, len(s) + 1)) AS q FROM swap WHERE t = {SMALL_FACTOR} * len(s)))",
 ]
 
 
