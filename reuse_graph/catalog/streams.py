@@ -4,6 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import functions as F
 
+from ..functions import words as W
 from ..sources.corpus import table
 from ..streaming import collect as Z
 
@@ -58,3 +59,18 @@ def stream_static_join(spark, sf):
 def stream_stream_pairs(spark, sf):
     ev = lambda: Z.stream_table(spark, sf, "events")
     return Z.run_to_end(Z.later_sightings(ev(), ev(), "user_id", "2 HOURS"), "append", "pairs")
+
+
+@query("SELECT true AS rows_came, true AS values_rise")
+def stream_rate(spark, sf):
+    """The rate source for two seconds: its rows come, and their values count up without gaps."""
+    out = Z.run_for(spark.readStream.format("rate").option("rowsPerSecond", 50).load(), 6, "rate")
+    return out.agg((F.count(F.lit(1)) > 0).alias("rows_came"), (F.max("value") + 1 == F.count(F.lit(1))).alias("values_rise"))
+
+
+@query("SELECT marker_id, count(*) AS sightings FROM (SELECT DISTINCT b.item_id AS marker_id, d.doc_id FROM benchmark b JOIN documents d ON contains(' ' || array_to_string(list_filter(regexp_split_to_array(d.text, '[ \t\r\n]+'), lambda w: w <> ''), ' ') || ' ', ' ' || array_to_string(list_filter(regexp_split_to_array(b.text, '[ \t\r\n]+'), lambda w: w <> '')[1:16], ' ') || ' ') WHERE len(list_filter(regexp_split_to_array(b.text, '[ \t\r\n]+'), lambda w: w <> '')) >= 16) GROUP BY marker_id")
+def stream_static_markers(spark, sf):
+    """A stream of documents meets a table of known markers, here the first words of the benchmark's passages."""
+    known = table(spark, sf, "benchmark").select(F.col("item_id").alias("marker_id"), W.tokenize(F.col("text")).alias("words"))
+    out = Z.run_to_end(Z.marker_sightings(Z.stream_table(spark, sf, "documents"), known, 16), "append", "markers")
+    return out.distinct().groupBy("marker_id").agg(F.count(F.lit(1)).alias("sightings"))

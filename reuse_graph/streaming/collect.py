@@ -10,6 +10,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
+from ..functions.words import tokenize, windows
 from ..stages import shared_dir
 
 
@@ -34,6 +35,25 @@ def run_to_end(stream: DataFrame, mode: str, label: str) -> DataFrame:
     return out.select(*stream.columns)
 
 
+def run_for(stream: DataFrame, seconds: int, label: str) -> DataFrame:
+    """Rows that a stream without an end has sent after some seconds."""
+    spark = stream.sparkSession
+    folder = f"{shared_dir(spark)}/streams/{label}-{uuid.uuid4().hex}"
+    q = stream.writeStream.format("parquet").option("path", f"{folder}/out").option("checkpointLocation", f"{folder}/checkpoint").trigger(processingTime="1 second").start()
+    q.awaitTermination(seconds)
+    q.stop()
+    return spark.read.schema(stream.schema).parquet(f"{folder}/out")
+
+
+def marker_sightings(documents: DataFrame, known: DataFrame, n: int) -> DataFrame:
+    """(marker_id, doc_id) of streamed documents (doc_id, text) that hold the first n words of a known marker
+    (marker_id, words): windows meet heads by hash, then the words decide."""
+    heads = known.filter(F.size("words") >= n).select("marker_id", F.slice("words", 1, n).alias("head"))
+    heads = heads.withColumn("h", F.xxhash64("head"))
+    at = documents.repartition("doc_id").select("doc_id", F.explode(windows(tokenize(F.col("text")), n)).alias("w")).select("doc_id", "w.gram", F.xxhash64("w.gram").alias("h"))
+    return at.join(heads, "h").filter(F.col("gram") == F.col("head")).select("marker_id", "doc_id")
+
+
 def window_counts(events: DataFrame, size: str, slide: str | None = None, late: str = "1 day") -> DataFrame:
     w = F.window("ts", size, slide) if slide else F.window("ts", size)
     timed = events.withColumn("ts", F.col("ts").cast("timestamp")).withWatermark("ts", late)

@@ -1,4 +1,5 @@
 import random
+from itertools import combinations
 
 import pytest
 from pyspark.sql import functions as F
@@ -12,6 +13,7 @@ from reuse_graph.operators import reports as R
 from reuse_graph.operators import seeds as S
 from reuse_graph.operators import synth as Y
 from reuse_graph.plans import network as N
+from reuse_graph.sources import corpus as K
 
 CORPUS = "doc_id long, outlet string, pub_rank long, words array<string>"
 GOLDEN = [(0, "A", "a b c d e"), (1, "B", "x a b c d y"), (2, "C", "b c d z")]
@@ -73,31 +75,57 @@ def test_markers_by_every_strategy_equal_brute_force(spark, seed):
         assert got == want, strategy
 
 
-def sequential_minimisation(reports, above, rng):
-    """One report after another against what is left: the order must not matter."""
-    kept, order = set(reports), list(reports)
+def above_or_equal(above, m):
+    return {m} | above.get(m, set())
+
+
+def greatest(above, m, held):
+    """Maximal members of held that contain m or are m."""
+    some = above_or_equal(above, m) & held
+    return {x for x in some if not above.get(x, set()) & some}
+
+
+def least_above(above, m, held):
+    some = above.get(m, set()) & held
+    return {x for x in some if not any(y in some and x in above.get(y, set()) for y in some)}
+
+
+def one_by_one(reports, above, rng):
+    """The published elimination: reports in any order, each judged by the reports that are left. Documents are ranks."""
+    left, order = set(reports), list(reports)
     rng.shuffle(order)
-    covers = lambda m: {m} | above.get(m, set())
+    in_doc = lambda d: {m for m, e in left if e == d}
     for m2, d2 in order:
-        left = kept - {(m2, d2)}
-        if not any(d == d2 and m in above.get(m2, set()) for m, d in left):
-            continue
-        bad = False
-        for d1 in {d for _, d in kept if d < d2}:
-            if any(d == d1 and m in covers(m2) for m, d in kept):
-                # d1 and d2 must stay related without (m2, d2)
-                if not any(d == d2 and any(e == d1 and u in covers(m) for u, e in kept) for m, d in left if m in above.get(m2, set())) :
-                    bad = True
-        tops = {(m, d) for m, d in reports if not any(d == e and u in above.get(m, set()) for u, e in reports)}
-        for t, d1 in tops:
-            if d1 < d2 and t in covers(m2) and not any(d == d2 and m in above.get(m2, set()) and t in covers(m) for m, d in reports):
-                bad = True
-        if not bad:
-            kept = left
-    return kept
+        higher = least_above(above, m2, in_doc(d2))
+        earlier = [(m1, d1) for m1, d1 in reports if d1 < d2 and m1 in above_or_equal(above, m2)]
+        if higher and all(any(w in above_or_equal(above, h) for h in higher for w in greatest(above, m1, in_doc(d1))) for m1, d1 in earlier):
+            left.discard((m2, d2))
+    return left
 
 
-@pytest.mark.parametrize("seed", range(3))
+def evidence_kept(kept, reports, above):
+    """Eqs. 2 and 3 as they stand, for documents in strict order."""
+    recorded = all(any(e == d and n in above_or_equal(above, m) for n, e in kept) for m, d in reports)
+    related = lambda m1, d1, m2, d2: d1 < d2 and m1 in above_or_equal(above, m2)
+    edges = all(
+        any(e1 == d1 and n1 in above_or_equal(above, m1) and e2 == d2 and n2 in above_or_equal(above, m2) and related(n1, e1, n2, e2) for n1, e1 in kept for n2, e2 in kept)
+        for m1, d1 in reports
+        for m2, d2 in reports
+        if related(m1, d1, m2, d2)
+    )
+    return recorded and edges
+
+
+def smallest_sets(reports, above):
+    """All smallest sets of reports that keep the evidence, by trying every subset."""
+    for k in range(len(reports) + 1):
+        found = [set(c) for c in combinations(reports, k) if evidence_kept(c, reports, above)]
+        if found:
+            return found
+    return []
+
+
+@pytest.mark.parametrize("seed", range(6))
 def test_minimisation(spark, seed):
     rows = random_rows(100 + seed)
     e = N.gather(make(spark, rows), 2, reduce="none")
@@ -107,10 +135,18 @@ def test_minimisation(spark, seed):
     all_reports = [(r["marker_id"], r["doc_id"]) for r in e.reports.collect()]
     keys = lambda df: {(r["marker_id"], r["doc_id"]) for r in df.collect()}
     exact, heuristic = R.minimise(e.reports, e.order, "exact"), R.minimise(e.reports, e.order)
-    assert keys(exact) == sequential_minimisation(all_reports, above, random.Random(seed))
+    assert all(keys(exact) == one_by_one(all_reports, above, random.Random(k)) for k in range(5))
+    if len(all_reports) <= 12:
+        assert smallest_sets(all_reports, above) == [keys(exact)]
     assert keys(exact) <= keys(heuristic)
     for kept in (exact, heuristic):
         assert R.unrecorded(kept, e.reports, e.order).isEmpty() and R.lost_edges(kept, e.reports, e.order).isEmpty()
+        assert evidence_kept(keys(kept), all_reports, above) and R.lost_relations(kept, e.reports, e.order).isEmpty()
+    # The checker sees what is missing: without any one report of the exact set some evidence is lost.
+    for r in sorted(keys(exact))[:2]:
+        less = exact.filter(~((F.col("marker_id") == r[0]) & (F.col("doc_id") == r[1])))
+        lost = not R.lost_relations(less, e.reports, e.order).isEmpty() or not R.unrecorded(less, e.reports, e.order).isEmpty()
+        assert lost
     forms = [C.explanations(e.reports, e.reports, e.order, via) for via in ("coverage", "order", "all_pairs")]
     rows = [{tuple(r) for r in f.select("marker_id", "doc_id", "src", "dst").collect()} for f in forms]
     assert rows[0] == rows[1] == rows[2]
@@ -156,16 +192,96 @@ def test_substring_evidence_beats_time_alone(spark):
 
 
 def test_null_models_keep_their_counts(spark):
-    net = spark.createDataFrame([(f"n{i}", f"n{(i * 3 + 1) % 11}") for i in range(11) if i != (i * 3 + 1) % 11], "src string, dst string")
+    net = spark.createDataFrame([(0, f"n{i}", f"n{(i * 3 + 1) % 11}") for i in range(11) if i != (i * 3 + 1) % 11], "slice int, src string, dst string")
     k = net.count()
-    move, swap = Q.null_models(net, 5, "move"), Q.null_models(net, 5, "switch", factor=5)
-    assert {r["n"] for df in (move, swap) for r in df.groupBy("replicate").agg(F.count_distinct("src", "dst").alias("n")).collect()} == {k}
-    degree = lambda df, c: sorted((r[c], r["count"]) for r in df.groupBy(c).count().collect())
-    one = swap.filter("replicate = 2")
-    assert all(degree(one, c) == degree(net, c) for c in ("src", "dst"))
+    for hashed in (False, True):
+        move, swap = Q.null_models(net, 5, "move", hashed=hashed), Q.null_models(net, 5, "switch", factor=5, hashed=hashed)
+        assert {r["n"] for df in (move, swap) for r in df.groupBy("replicate").agg(F.count_distinct("src", "dst").alias("n")).collect()} == {k}
+        assert move.filter("src = dst").isEmpty() and swap.filter("src = dst").isEmpty()
+        degree = lambda df, c: sorted((r[c], r["count"]) for r in df.groupBy(c).count().collect())
+        one = swap.filter("replicate = 2")
+        assert all(degree(one, c) == degree(net, c) for c in ("src", "dst"))
     assert Q.jaccard_distance(net, net).first()["distance"] == 0
 
 
+def test_a_seed_in_a_third_of_all_documents(spark):
+    """A common line, and long copies full of it: markers stay exact, and tails stay near what markers need."""
+    rng = random.Random(8)
+    line = "this line is found nearly everywhere indeed".split()
+    fresh = lambda n: [f"w{rng.randrange(10**6)}" for _ in range(n)]
+    long = [x for _ in range(60) for x in (*line, *fresh(5))]
+    rows = [(i, "ABCDE"[i % 5], " ".join([*fresh(6), *line, *fresh(6)] if i % 3 == 0 else fresh(15))) for i in range(60)]
+    rows += [(60, "A", " ".join(long)), (61, "B", " ".join([*fresh(3), *long, *fresh(2)]))]
+    corpus, least = make(spark, rows), 5
+    found, cover = M.markers(corpus, least)
+    texts = {r["m"]: r["doc_id"] for r in text_key(cover, found).groupBy("m").agg(F.collect_set("doc_id").alias("doc_id")).collect()}
+    assert set(texts) >= {" ".join(line), " ".join(long)} and len(texts[" ".join(line)]) == 22
+    other, _ = M.markers(corpus, least, 2, "pair_match")
+    assert {tuple(r["words"]) for r in found.collect()} == {tuple(r["words"]) for r in other.collect()}
+    begun = S.tail_lengths(S.starts(corpus, M.supported_hits(corpus, least), least), least)
+    whole = begun.agg(F.sum(F.col("run_end") - F.col("pos") + least), F.sum("tail_words")).first()
+    assert whole[1] < whole[0] / 5  # not every common line carries the rest of the long copy
+
+
+def brute_nodes(rows, least=2, outlets=2):
+    """n-grams after which occurrences part, in enough outlets, and how many either test for redundancy removes."""
+    at, where = {}, {i: o for i, o, _ in rows}
+    for i, _, t in rows:
+        w = t.split()
+        for a in range(len(w)):
+            for b in range(a + least, len(w) + 1):
+                at.setdefault(tuple(w[a:b]), []).append((i, w[a - 1] if a else None, w[b] if b < len(w) else None))
+    kept = right = left = nodes = 0
+    for held in at.values():
+        docs = {d for d, _, _ in held}
+        follow = [x for _, _, x in held]
+        if len({where[d] for d in docs}) < outlets or (None not in follow and len(set(follow)) == 1):
+            continue
+        nodes += 1
+        same = lambda k: any({h[0] for h in held if h[k] == x} == docs for x in {h[k] for h in held} - {None})  # noqa: E731, B023
+        r, l = same(2), same(1)
+        right, left, kept = right + r, left + (not r and l), kept + (not r and not l)
+    return nodes, right, left, kept
+
+
+@pytest.mark.parametrize("seed", range(3))
+def test_redundancy_shares_equal_brute_force(spark, seed):
+    rows = random_rows(200 + seed)
+    got = M.redundancy_shares(M.repeats(make(spark, rows), 2, every_start=True)).first()
+    assert tuple(got) == brute_nodes(rows)
+
+
+def test_smallest_cover_is_no_larger_than_the_greedy_one(spark):
+    # Greedy takes the large set first and then needs two more; two sets are enough.
+    sets = {"a": {1, 2, 3, 4}, "b": {1, 2, 5}, "c": {3, 4, 6}}
+    rows = [(f"m{i}", i, s, "x") for s, held in sets.items() for i in held]
+    expl = spark.createDataFrame(rows, "marker_id string, doc_id long, src string, dst string")
+    assert V.smallest_cover(expl).first()["smallest"] == 2 and V.greedy_cover(expl).count() == 3
+
+
+def test_slices_are_equal_after_a_filter_and_keep_apart(spark):
+    rows = [(i * 7, "AB"[i % 2], "p q r s t" if i % 2 else f"x{i} p q r s") for i in range(22)]
+    docs = K.sliced(make(spark, rows), 4)
+    counts = {r["slice"]: r["count"] for r in docs.groupBy("slice").count().collect()}
+    assert sorted(counts) == [0, 1, 2, 3] and max(counts.values()) - min(counts.values()) <= 1
+    joint = {(r["words"][0].split(":")[0], " ".join(w.split(":")[1] for w in r["words"])) for r in M.markers(K.kept_apart(docs), 3)[0].collect()}
+    apart = {(str(s), " ".join(r["words"])) for s in range(4) for r in M.markers(docs.filter(F.col("slice") == s), 3)[0].collect()}
+    assert joint == apart and joint
+
+
+def test_documents_without_an_event_come_last(spark):
+    docs = spark.createDataFrame([(3, "A", ["x"]), (1, "A", ["x"]), (2, "B", ["x"]), (0, "B", ["x"])], "doc_id long, outlet string, words array<string>").withColumn("pub_rank", F.lit(0))
+    events = spark.createDataFrame([(3, "2024-01-01 00:00:00"), (2, "2024-01-02 00:00:00")], "event_id long, ts string").withColumn("ts", F.to_timestamp_ntz("ts"))
+    assert {r["doc_id"]: r["pub_rank"] for r in K.with_clock(docs, events).collect()} == {3: 0, 2: 1, 0: 2, 1: 3}
+
+
+def test_empty_tables_give_empty_results(spark):
+    none = make(spark, GOLDEN).limit(0)
+    for strategy in ("seed_bucket", "pair_match", "doubling"):
+        assert M.markers(none, 3, 2, strategy)[0].isEmpty()
+    assert N.infer_network(none, 3).isEmpty()
+
+
 def test_plans_have_no_cross_join(spark):
     c = make(spark, GOLDEN)
     p = S.seed_positions(c, 2)
