@@ -16,10 +16,8 @@ from __future__ import annotations
 
 import pickle
 import re
-import sys
 from collections import Counter
 from collections.abc import Iterator
-from functools import lru_cache
 
 import numpy as np
 import pandas as pd
@@ -32,7 +30,7 @@ from .common import bounded_sample, crc_of_id, quoted, read_table, stage_table
 
 UNDETERMINED = "und"
 ORDERS = (1, 2, 3, 4)
-CACHE = 200_000
+CACHE = 100_000
 #: Longer runs of letters are scored by all their n-grams each time, outside the word table and the cache.
 LONGEST = 64
 
@@ -40,15 +38,15 @@ LONGEST = 64
 PACKS = 32
 
 
-@lru_cache(maxsize=1)
-def word_pattern() -> re.Pattern:
-    """Runs of letters: word characters without digits, underscore and numerals such as fractions and superscripts."""
-    numerals = "".join(re.escape(c) for c in map(chr, range(sys.maxunicode + 1)) if c.isnumeric() and not c.isalpha() and not c.isdecimal())
-    return re.compile(rf"[^\W\d_{numerals}]+")
+_WORD = re.compile(r"[^\W\d_]+")
 
 
 def words_of(text: str | None) -> list[str]:
-    return word_pattern().findall(text.lower()) if text else []
+    """Runs of letters, in lower case. Numerals such as fractions and superscripts are word characters, but no letters."""
+    found = _WORD.findall(text.lower()) if text else []
+    if not found or text.isascii() or all(map(str.isalpha, found)):
+        return found
+    return [x for w in found for x in ([w] if w.isalpha() else "".join(c if c.isalpha() else " " for c in w).split())]
 
 
 def grams_of(word: str) -> Iterator[str]:
