@@ -59,12 +59,12 @@ SIGNED = "doc_id long, key long, n long, a long, b long, embedded binary, part i
 SIGNED_ARROW = pa.schema([("doc_id", pa.int64()), ("key", pa.int64()), ("n", pa.int64()), ("a", pa.int64()), ("b", pa.int64()), ("embedded", pa.binary()), ("part", pa.int32()), ("block", pa.int32()), ("counts", pa.binary())])
 #: Bits for each wanted set, and the most bits of the bitmap (128 MB); beyond that more sets than needed are moved.
 WANTED_EACH, WANTED_BITS = 8, 30
-PAIRS_AT_ONCE = 4_096
+PAIRS_AT_ONCE, COUNT_AT_ONCE = 4_096, 1 << 20
 
 
 class WordHash(dict):
     def __missing__(self, word: bytes) -> int:
-        if len(self) > 500_000:
+        if len(self) > 200_000:
             self.clear()
         self[word] = h = xxhash.xxh64_intdigest(word)
         return h
@@ -102,15 +102,21 @@ def embedded(members: np.ndarray) -> bytes | None:
 def _sign(width: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         hashes, counts = WordHash(), np.zeros(1 << SKETCH_BITS, dtype=np.int32)
+        waiting, size = [], 0
         for batch in batches:
             sets = [shingle_set(t, hashes, width) for t in batch.column(2).to_pylist()]
-            if sets:
-                counts += np.bincount(_bucket(np.concatenate(sets)), minlength=1 << SKETCH_BITS)
+            waiting += [_bucket(s).astype(np.int32) for s in sets]
+            size += sum(map(len, sets))
+            if size > COUNT_AT_ONCE:
+                counts += np.bincount(np.concatenate(waiting), minlength=1 << SKETCH_BITS).astype(np.int32)
+                waiting, size = [], 0
             sig = [signature(s) for s in sets]
             none = [None] * len(sets)
             cells = [[len(s) for s in sets], [s[0] for s in sig], [s[1] for s in sig], [embedded(s) for s in sets], [-1] * len(sets), [-1] * len(sets), none]
             yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), *[pa.array(c, f.type) for c, f in zip(cells, list(SIGNED_ARROW)[2:], strict=True)]], schema=SIGNED_ARROW)
-        blocks = counts.astype(np.int64).reshape(-1, SKETCH_BLOCK)
+        if size:
+            counts += np.bincount(np.concatenate(waiting), minlength=1 << SKETCH_BITS).astype(np.int32)
+        blocks = counts.reshape(-1, SKETCH_BLOCK)
         zero, part = [0] * len(blocks), [TaskContext.get().partitionId() % FAN_IN] * len(blocks)
         cells = [zero, zero, zero, zero, zero, [None] * len(blocks), part, list(range(len(blocks))), [_packed(x) for x in blocks]]
         yield pa.RecordBatch.from_arrays([pa.array(c, f.type) for c, f in zip(cells, SIGNED_ARROW, strict=True)], schema=SIGNED_ARROW)
