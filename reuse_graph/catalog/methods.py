@@ -29,8 +29,9 @@ def corpus(spark, sf: str) -> DataFrame:
 
 
 def evidence(spark, sf: str, n: int = MIN_WORDS) -> N.Evidence:
-    """Stage tables of one input, written once per application and read by all queries that need them."""
-    key = (spark.sparkContext.applicationId, sf, n)
+    """Stage tables of one input, written once per application and read by all queries that need them, as long as the
+    input's files stay the same."""
+    key = (spark.sparkContext.applicationId, K.state(spark, sf, "documents"), n)
     if key not in _HELD:
         _HELD[key] = N.gather(corpus(spark, sf), n)
     return _HELD[key]
