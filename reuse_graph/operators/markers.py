@@ -3,23 +3,28 @@
 Default path: anchors, supported seeds, runs, then one group per left-diverse seed in which the tails are parted by
 their next word. A branching n-gram is a marker when no one-word extension, left or right, keeps its document set.
 Positions travel as 64-bit codes and (document, offset) references; words are cut from their documents last, as far as a
-marker may reach.
+marker may reach. Seeds whose tails hold more than HOT_WORDS words never meet in one task: aggregates over the cluster
+part them by their next words until what is left under one word is small enough for a group.
 """
 
 from __future__ import annotations
 
 from collections import defaultdict
 from collections.abc import Iterator
+from functools import reduce
 
 import pandas as pd
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from ..functions.words import joined, marker_id
+from ..functions.words import common_prefix_length, joined, marker_id
 from ..stages import staged
 from . import seeds as S
 
-REPEAT = "words array<string>, n_words long, docs array<long>, n_outlets long, right_open boolean, left_open boolean, outlet_open boolean"
+#: n_docs is null on rows that only carry more documents of a repeat.
+REPEAT = "words array<string>, n_words long, n_docs long, docs array<long>, n_outlets long, right_open boolean, left_open boolean, outlet_open boolean"
+#: Words in the tails of one seed above which its tails are parted on the cluster, and documents that one row carries then.
+HOT_WORDS, DOCS_A_ROW = 1_000_000, 10_000
 
 
 def _branch(occurrences: list[tuple], depth: int) -> Iterator[tuple[int, list[tuple]]]:
@@ -38,15 +43,15 @@ def _branch(occurrences: list[tuple], depth: int) -> Iterator[tuple[int, list[tu
         stack += [(g, n + 1) for g in by_next.values() if len(g) > 1]
 
 
-def _repeats_of_group(min_outlets: int, min_words: int):
+def _repeats_of_group(min_outlets: int):
     def run(pdf: pd.DataFrame) -> pd.DataFrame:
         occurrences = [(d, o, l, tuple(t)) for d, o, l, t in zip(pdf["doc_id"], pdf["outlet"], pdf["left_code"].astype("Int64"), pdf["tail"], strict=True)]
         by_seed = defaultdict(list)  # fingerprints may collide: the words decide
-        for o in occurrences:
-            by_seed[o[3][:min_words]].append(o)
+        for o, depth in zip(occurrences, pdf["depth"], strict=True):
+            by_seed[o[3][:depth]].append(o)
         rows = []
-        for group in by_seed.values():
-            for n, held in _branch(group, min_words):
+        for seed, group in by_seed.items():
+            for n, held in _branch(group, len(seed)):
                 docs, outlets = {o[0] for o in held}, {o[1] for o in held}
                 if len(outlets) < min_outlets:
                     continue
@@ -58,12 +63,50 @@ def _repeats_of_group(min_outlets: int, min_words: int):
                         left[o[2]].add(o[:2])
                 same = lambda sides: any(len(x) == len(docs) for x in sides.values())
                 reached = lambda sides: any(len({o for _, o in x}) == len(outlets) for x in sides.values())
-                rows.append((list(held[0][3][:n]), n, sorted(docs), len(outlets), not same(right), not same(left), not reached(right) and not reached(left)))
-        return pd.DataFrame(rows, columns=["words", "n_words", "docs", "n_outlets", "right_open", "left_open", "outlet_open"])
+                rows.append((list(held[0][3][:n]), n, len(docs), sorted(docs), len(outlets), not same(right), not same(left), not reached(right) and not reached(left)))
+        return pd.DataFrame(rows, columns=["words", "n_words", "n_docs", "docs", "n_outlets", "right_open", "left_open", "outlet_open"])
 
     return run
 
 
+def _sides(at: DataFrame, side: str) -> DataFrame:
+    """(node, docs and outlets of the most common word on one side): combined before the shuffle, word by word."""
+    each = at.filter(F.col(side).isNotNull()).groupBy("node", side).agg(F.count_distinct("doc_id").alias("d"), F.count_distinct("outlet").alias("o"))
+    return each.groupBy("node").agg(F.max("d").alias(f"{side}_docs"), F.max("o").alias(f"{side}_outlets"))
+
+
+def _parted(tails: DataFrame, min_words: int, min_outlets: int, hot_words: int) -> tuple[list[DataFrame], list[DataFrame]]:
+    """Repeats of hot seeds, and the groups left over that are small, as _cut has them.
+
+    A round takes every hot node (an n-gram that all its tails begin with) at once: the least and the greatest tail tell
+    how far all agree, distinct counts tell which sides are open, and the tails go on to the node of their next word.
+    All of it is aggregates that combine before the shuffle; no task holds a node. A round ends with a written table.
+    """
+    done, rest = [], []
+    held = staged(tails.select("doc_id", "outlet", "left_code", "tail", marker_id(F.slice("tail", 1, min_words)).alias("node")), "hot")
+    while not held.isEmpty():
+        ends = held.groupBy("node").agg(F.min("tail").alias("a"), F.max("tail").alias("b"))
+        ends = ends.select("node", common_prefix_length(F.col("a"), F.col("b")).cast("int").alias("n"), "a")
+        ends = staged(ends.select("node", "n", F.slice("a", F.lit(1), F.col("n")).alias("words")), "hot-nodes")
+        at = staged(held.join(ends.select("node", "n"), "node").withColumn("next", F.get("tail", F.col("n"))), "hot-tails")
+        sizes = at.groupBy("node").agg(F.count_distinct("doc_id").alias("n_docs"), F.count_distinct("outlet").alias("n_outlets"))
+        rows = ends.join(sizes.filter(F.col("n_outlets") >= min_outlets), "node").join(_sides(at, "next"), "node", "left").join(_sides(at, "left_code"), "node", "left")
+        less = lambda side, of: F.coalesce(F.col(f"{side}_{of}") < F.col(f"n_{of}"), F.lit(True))
+        opens = [less("next", "docs").alias("right_open"), less("left_code", "docs").alias("left_open"), (less("next", "outlets") & less("left_code", "outlets")).alias("outlet_open")]
+        rows = staged(rows.select("node", "words", F.col("n").cast("long").alias("n_words"), "n_docs", "n_outlets", *opens), "hot-repeats")
+        part = F.pmod(F.xxhash64("doc_id"), F.ceil(F.col("n_docs") / DOCS_A_ROW))
+        docs = at.select("node", "doc_id").distinct().join(rows.select("node", "n_docs"), "node").groupBy("node", part.alias("part")).agg(F.array_sort(F.collect_list("doc_id")).alias("docs"))
+        more = rows.withColumn("n_docs", F.lit(None).cast("long")).join(docs, "node")
+        whole = rows.withColumn("docs", F.array().cast("array<bigint>"))
+        done += [x.select(*[c.split()[0] for c in REPEAT.split(", ")]) for x in (whole, more)]
+        child = at.filter("next is not null").select("doc_id", "outlet", "left_code", "tail", (F.col("n") + 1).alias("depth"), F.md5(F.concat_ws(" ", "node", "next").cast("binary")).alias("node"))
+        weight = child.groupBy("node").agg(F.count(F.lit(1)).alias("k"), S.enough_outlets(min_outlets).alias("ok"), F.sum(F.size("tail")).alias("weight"))
+        child = staged(child.join(weight.filter("k > 1 and ok").select("node", (F.col("weight") > hot_words).alias("hot")), "node"), "hot-next")
+        rest.append(child.filter("not hot").select(F.xxhash64("node").alias("fp1"), F.xxhash64(F.lit(1), "node").alias("fp2"), "doc_id", "outlet", "left_code", "depth", "tail"))
+        held = child.filter("hot").select("doc_id", "outlet", "left_code", "tail", "node")
+    return done, rest
+
+
 def supported_hits(corpus: DataFrame, min_words: int, min_outlets: int = 2) -> DataFrame:
     """(doc_id, pos, fp1, fp2, left_diverse) of all windows that enough outlets use."""
     positions = staged(S.anchored_positions(corpus, min_words, min_outlets), "positions")
@@ -71,22 +114,35 @@ def supported_hits(corpus: DataFrame, min_words: int, min_outlets: int = 2) -> D
     return positions.join(seeds, ["fp1", "fp2"]).select("doc_id", "pos", "fp1", "fp2", "left_diverse")
 
 
-def repeats(corpus: DataFrame, min_words: int, min_outlets: int = 2, every_start: bool = False, hits: DataFrame | None = None) -> DataFrame:
-    """Branching n-grams that start at left-diverse seeds, with their documents and whether each side is open.
+def repeats(corpus: DataFrame, min_words: int, min_outlets: int = 2, every_start: bool = False, hits: DataFrame | None = None, hot_words: int = HOT_WORDS) -> DataFrame:
+    """Branching n-grams that start at left-diverse seeds, with their documents and whether each side is open: REPEAT.
 
     A marker starts nowhere else. every_start: all branching n-grams in full, as a tree over all documents has them.
-    hits: the supported windows, where they are known.
+    hits: the supported windows, where they are known. hot_words changes the plan only, never the rows.
     """
     hits = supported_hits(corpus, min_words, min_outlets) if hits is None else hits
     begun = staged(S.starts(corpus, hits, min_words, every_start), "starts")
     if every_start:
         begun = begun.withColumn("tail_words", F.col("run_end") - F.col("pos") + min_words)
     else:
-        begun = S.tail_lengths(begun, min_words)
+        begun = staged(S.tail_lengths(begun, min_words), "tails")
+    hot = staged(begun.groupBy("fp1", "fp2").agg(F.sum("tail_words").alias("weight")).filter(F.col("weight") > hot_words).select("fp1", "fp2"), "hot-seeds")
+    if hot.isEmpty():
+        return _grouped(_cut(corpus, begun, min_words), min_outlets)
+    done, rest = _parted(_cut(corpus, begun.join(hot, ["fp1", "fp2"], "left_semi"), min_words), min_words, min_outlets, hot_words)
+    small = reduce(DataFrame.unionByName, rest, _cut(corpus, begun.join(hot, ["fp1", "fp2"], "left_anti"), min_words))
+    return reduce(DataFrame.unionByName, done, _grouped(small, min_outlets))
+
+
+def _cut(corpus: DataFrame, begun: DataFrame, min_words: int) -> DataFrame:
+    """The tails themselves, each cut from its document: (fp1, fp2, doc_id, outlet, left_code, depth, tail)."""
     at = begun.groupBy("doc_id").agg(F.collect_list(F.struct("fp1", "fp2", "pos", "left_code", "tail_words")).alias("at"))
     tails = corpus.select("doc_id", "outlet", "words").join(at, "doc_id").select("doc_id", "outlet", "words", F.explode("at").alias("a"))
-    tails = tails.select("a.fp1", "a.fp2", "doc_id", "outlet", "a.left_code", F.slice("words", F.col("a.pos") + 1, F.col("a.tail_words")).alias("tail"))
-    return tails.groupBy("fp1", "fp2").applyInPandas(_repeats_of_group(min_outlets, min_words), REPEAT)
+    return tails.select("a.fp1", "a.fp2", "doc_id", "outlet", "a.left_code", F.lit(min_words).alias("depth"), F.slice("words", F.col("a.pos") + 1, F.col("a.tail_words")).alias("tail"))
+
+
+def _grouped(tails: DataFrame, min_outlets: int) -> DataFrame:
+    return tails.groupBy("fp1", "fp2").applyInPandas(_repeats_of_group(min_outlets), REPEAT)
 
 
 def pair_matches(corpus: DataFrame, min_words: int, min_outlets: int = 2) -> DataFrame:
@@ -161,7 +217,7 @@ def _closed_by_coverage(candidates: DataFrame, corpus: DataFrame, min_words: int
 def markers_of_hits(corpus: DataFrame, hits: DataFrame | None, min_words: int, min_outlets: int = 2, closed_by: str = "document") -> tuple[DataFrame, DataFrame]:
     kept = {"document": "right_open and left_open", "outlet": "outlet_open"}[closed_by]
     closed = staged(repeats(corpus, min_words, min_outlets, hits=hits).filter(kept), "closed")
-    found = closed.select(marker_id(F.col("words")).alias("marker_id"), "n_words", "words", F.size("docs").cast("long").alias("n_docs"), "n_outlets")
+    found = closed.filter("n_docs is not null").select(marker_id(F.col("words")).alias("marker_id"), "n_words", "words", "n_docs", "n_outlets")
     return found, closed.select(marker_id(F.col("words")).alias("marker_id"), F.explode("docs").alias("doc_id"))
 
 
@@ -182,7 +238,7 @@ def markers(corpus: DataFrame, min_words: int, min_outlets: int = 2, strategy: s
 def redundancy_shares(found: DataFrame) -> DataFrame:
     """How many repeats each test removes: right (a longer n-gram ahead), then left (one that starts earlier)."""
     one = lambda c: F.sum(F.when(c, 1).otherwise(0)).cast("long")
-    return found.agg(F.count(F.lit(1)).cast("long").alias("repeats"), one(~F.col("right_open")).alias("right_removed"), one(F.col("right_open") & ~F.col("left_open")).alias("left_removed"), one(F.col("right_open") & F.col("left_open")).alias("markers"))
+    return found.filter("n_docs is not null").agg(F.count(F.lit(1)).cast("long").alias("repeats"), one(~F.col("right_open")).alias("right_removed"), one(F.col("right_open") & ~F.col("left_open")).alias("left_removed"), one(F.col("right_open") & F.col("left_open")).alias("markers"))
 
 
 def text_of(found: DataFrame) -> DataFrame:

@@ -287,3 +287,28 @@ def test_plans_have_no_cross_join(spark):
     p = S.seed_positions(c, 2)
     plan = S.runs(S.prune_positions(p, S.supported_seeds(p)))._jdf.queryExecution().toString()
     assert "CartesianProduct" not in plan and "BroadcastNestedLoopJoin" not in plan
+
+
+def repeat_rows(df):
+    """Repeat -> its numbers and documents, with the documents of all its rows together."""
+    out = {}
+    for r in df.collect():
+        kept = out.setdefault(tuple(r["words"]), {"docs": [], "head": None})
+        kept["docs"] += r["docs"]
+        if r["n_docs"] is not None:
+            assert kept["head"] is None
+            kept["head"] = (r["n_words"], r["n_docs"], r["n_outlets"], r["right_open"], r["left_open"], r["outlet_open"])
+    assert all(len(x["docs"]) == len(set(x["docs"])) == x["head"][1] for x in out.values())
+    return {w: (x["head"], sorted(x["docs"])) for w, x in out.items()}
+
+
+@pytest.mark.parametrize("every_start", [False, True])
+def test_hot_seeds_parted_on_the_cluster_give_the_same_repeats(spark, monkeypatch, every_start):
+    monkeypatch.setattr(M, "DOCS_A_ROW", 2)
+    rng = random.Random(5)
+    rows = [(i, rng.choice("ABCD"), " ".join(rng.choice("ab") for _ in range(rng.randrange(4, 11)))) for i in range(9)]
+    rows += [(20 + i, "ABC"[i % 3], f"q{i} the same first words then " + " ".join(rng.choice("xy") for _ in range(4))) for i in range(9)]
+    corpus = make(spark, rows)
+    want = repeat_rows(M.repeats(corpus, 2, every_start=every_start))
+    assert len(want) > 20
+    assert repeat_rows(M.repeats(corpus, 2, every_start=every_start, hot_words=25)) == want
