@@ -4,7 +4,8 @@ Kinds: email, ip, card, phone (the base kinds, always reported once confirmed),
 iban (mod-97) and national_id (only with a context word close by). All scans are linear in the text's length.
 
 Defined results: null or empty text has no span; repeated rows are scanned each; spans of one kind never overlap,
-spans of different kinds may; an empty table gives an empty table. Extra columns, of any names, are dropped.
+spans of different kinds may; an empty table gives an empty table. Extra columns, of any names, are dropped, but for
+``redact``, which keeps them.
 """
 
 from __future__ import annotations
@@ -14,6 +15,7 @@ import re
 from collections.abc import Iterator
 
 import pandas as pd
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -147,22 +149,33 @@ def find_personal_data(docs: DataFrame) -> DataFrame:
     return docs.select("doc_id", "text").mapInPandas(_scan, SCHEMA)
 
 
-def redact(docs: DataFrame, spans: DataFrame) -> DataFrame:
-    """Replace every found span by its kind in angle brackets; rows pair up by doc_id."""
+def redacted(text: str | None, kinds: tuple[str, ...], least: float) -> str | None:
+    """Spans become their kinds in angle brackets; spans that overlap go as one, named after the first."""
+    if text is None:
+        return None
+    pieces, at = [], 0
+    for kind, start, end, s in sorted(spans_of(text), key=lambda x: (x[1], -x[2])):
+        if kind in kinds and s >= least:
+            if start >= at:
+                pieces += [text[at:start], f"<{kind}>"]
+            at = max(at, end)
+    return "".join([*pieces, text[at:]])
 
-    def blank(batches):
-        for pdf in batches:
-            texts = []
-            for text, found in zip(pdf["text"], pdf["spans"], strict=True):
-                if text is not None and found is not None:
-                    end = len(text) + 1
-                    for s in sorted(found, key=lambda x: (-x["start"], -x["end"])):
-                        if s["end"] <= end:
-                            text, end = f"{text[: s['start']]}<{s['kind']}>{text[s['end'] :]}", s["start"]
-                texts.append(text)
-            yield pd.DataFrame({"doc_id": pdf["doc_id"], "text": texts})
 
-    return docs.select("doc_id", "text").join(spans.select("doc_id", "spans"), "doc_id", "left").mapInPandas(blank, "doc_id long, text string")
+def redact(docs: DataFrame, kinds: tuple[str, ...] = BASE + ADDED, least: float = 0.0) -> DataFrame:
+    """docs with every span of these kinds and at least this score replaced by its kind; one pass, no shuffle.
+
+    All other columns pass by as they are. Each row is read by itself, so repeated ids and rows stay as many as they
+    were; null texts stay null.
+    """
+    place = docs.columns.index("text")
+
+    def blank(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            texts = pa.array([redacted(t, kinds, least) for t in batch.column(place).to_pylist()], type=batch.schema.field(place).type)
+            yield batch.set_column(place, batch.schema.field(place), texts)
+
+    return docs.mapInArrow(blank, docs.schema)
 
 
 def op5_personal_data(spark, sf_dir: str) -> DataFrame:

@@ -105,7 +105,7 @@ def test_personal_data_added_kinds(spark):
     assert "iban" in kinds and "national_id" in kinds
     assert [r["spans"] for r in pii.find_personal_data(make_docs(spark, [None, ""])).collect()] == [[], []]
     docs = make_docs(spark, ["mail a@b.co now", None])
-    assert {r["doc_id"]: r["text"] for r in pii.redact(docs, pii.find_personal_data(docs)).collect()} == {0: "mail <email> now", 1: None}
+    assert {r["doc_id"]: r["text"] for r in pii.redact(docs).collect()} == {0: "mail <email> now", 1: None}
 
 
 def test_language_id(spark):
