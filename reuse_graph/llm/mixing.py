@@ -25,6 +25,7 @@ from pyspark.sql import functions as F
 from .common import quoted, read_table, stage_table
 
 WORD = r"[^\x20\x09-\x0D]+"
+#: LANES is the range of three hex digits of a digest.
 SHARDS, LANES = 16, 4096
 #: Plan rows that may be broadcast; beyond it the join is a shuffle that Spark may split.
 BROADCAST_PLAN = 400_000
@@ -121,11 +122,21 @@ def shard_quotas(shards: DataFrame) -> DataFrame:
     return ranked.groupBy("source", "shard").agg(*rest, blocks)
 
 
+def _drawn(seed: int, *values: Column) -> Column:
+    """Hex digest of the seed and values, nulls told apart; SQL engines repeat it."""
+    parts = [F.coalesce(F.concat(F.lit("="), v.cast("string")), F.lit("-")) for v in values]
+    return F.md5(F.concat_ws("|", F.lit(str(seed)), *parts).cast("binary"))
+
+
+def _number(digest: Column, start: int, n: int) -> Column:
+    return F.conv(F.substring(digest, start, n), 16, 10).cast("long")
+
+
 def _placed(docs: DataFrame, seed: int) -> DataFrame:
-    """Adds _order (seeded, by id and text), _lane and _shard."""
-    order = F.xxhash64(F.lit(seed), F.col("doc_id").isNull(), F.col("doc_id"), F.col("text").isNull(), F.col("text"))
-    lane = F.pmod(F.shiftrightunsigned(F.col("_order"), 40), F.lit(LANES)).cast("int")
-    return docs.withColumn("_order", order).withColumn("_lane", lane).withColumn("_shard", F.floor(F.col("_lane") / (LANES // SHARDS)).cast("int"))
+    """Adds _order (seeded, by id and text), _lane and _shard, from hex digits that do not overlap."""
+    digest = _drawn(seed, F.col("doc_id"), F.col("text"))
+    docs = docs.withColumn("_order", _number(digest, 1, 15)).withColumn("_lane", _number(digest, 16, 3).cast("int"))
+    return docs.withColumn("_shard", F.floor(F.col("_lane") / (LANES // SHARDS)).cast("int"))
 
 
 def _overlap(at: Column, size: Column, low: Column, high: Column) -> Column:
@@ -154,7 +165,7 @@ def planned(slim: DataFrame, weights: tuple[int, ...] = (1, 2, 3), max_repeats:
     words = F.least(F.col("blocks") * F.col("block"), F.col("shard_size") * max_repeats)
     plan = plan.withColumn("passes", F.when(F.col("shard_size") > 0, F.floor(words / F.col("shard_size"))).otherwise(F.lit(0)).cast("long"))
     n_blocks = F.greatest(F.lit(1), F.ceil(F.col("shard_size") / F.col("block")))
-    plan = plan.withColumn("first", F.pmod(F.xxhash64(F.lit(seed), F.col("source"), F.col("shard")), n_blocks) * F.col("block"))
+    plan = plan.withColumn("first", F.pmod(_number(_drawn(seed, F.col("source"), F.col("shard")), 1, 15), n_blocks) * F.col("block"))
     plan = plan.withColumn("end", (F.col("first") + words - F.col("passes") * F.col("shard_size")).cast("long"))
     plan = plan.withColumn("last", F.when(F.col("end") > F.col("shard_size"), F.col("end") - F.col("shard_size")).otherwise(F.col("end")))
     run = Window.partitionBy("source", "shard").orderBy("_lane").rowsBetween(Window.unboundedPreceding, -1)  # at most LANES / SHARDS rows
@@ -219,3 +230,28 @@ def take(docs: DataFrame, **settings) -> DataFrame:
 def op9_source_mix(spark, sf_dir: str) -> DataFrame:
     docs = read_table(spark, sf_dir, "documents")
     return mix(docs).select("doc_id", "size", "source_size", "target", "taken")
+
+
+#: Quotas from all quotients in one ranking and positions from one running sum a shard: no bounds, ranges or lanes.
+ORACLE_SQL = r"""WITH d AS (SELECT doc_id, source, coalesce(len(regexp_extract_all(text, '[^\x20\x09-\x0D]+')), 0)::BIGINT AS size,
+    md5('17|' || coalesce('=' || doc_id, '-') || '|' || coalesce('=' || text, '-')) AS h FROM documents),
+p AS (SELECT doc_id, source, size, ('0x' || substr(h, 16, 3))::BIGINT AS lane, ('0x' || substr(h, 1, 15))::BIGINT AS ord FROM d),
+s AS (SELECT source, sum(size)::BIGINT AS n, 3 * sum(size)::BIGINT AS cap, (row_number() OVER (ORDER BY source NULLS LAST) - 1) % 3 + 1 AS w FROM p GROUP BY source),
+c AS (SELECT *, row_number() OVER o AS rank, ((sum(n) OVER ())::DOUBLE - coalesce(sum(cap) OVER (o ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0)::DOUBLE)
+    / ((sum(w) OVER ())::DOUBLE - coalesce(sum(w) OVER (o ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0)::DOUBLE) AS level FROM s WINDOW o AS (ORDER BY cap / w, source NULLS LAST)),
+f AS (SELECT min(rank) AS first_open, arg_min(level, rank) AS level FROM c WHERE cap >= level * w),
+t AS (SELECT c.source, n, CASE WHEN rank >= f.first_open THEN f.level * w ELSE cap::DOUBLE END AS target FROM c, f),
+b AS (SELECT sum(target) AS total, count(*) AS k, greatest(1, floor(coalesce(min(target) FILTER (target > 0), 0) / 2000))::BIGINT AS block FROM t),
+q AS (SELECT source, count(*) AS quota FROM (SELECT source, row_number() OVER (ORDER BY target / (2 * seat - 1) DESC, source NULLS LAST, seat) AS r
+    FROM (SELECT source, target, unnest(range(1, (total / block * target / total)::BIGINT + k + 3)) AS seat FROM t, b WHERE target > 0)), b WHERE r <= floor(total / block + 0.5) GROUP BY source),
+h AS (SELECT source, lane // 256 AS shard, sum(size)::BIGINT AS n FROM p GROUP BY ALL),
+j AS (SELECT h.source, shard, h.n, q.quota, sum(h.n) OVER (PARTITION BY h.source) AS total FROM h JOIN q ON h.source IS NOT DISTINCT FROM q.source WHERE h.n > 0),
+k AS (SELECT source, shard, count(*) AS blocks FROM (SELECT source, shard, quota, row_number() OVER (PARTITION BY source ORDER BY n / (2 * seat - 1) DESC, shard, seat) AS r
+    FROM (SELECT *, unnest(range(1, (quota * n / total)::BIGINT + 20)) AS seat FROM j)) WHERE r <= quota GROUP BY ALL),
+g AS (SELECT j.source, j.shard, j.n, least(coalesce(k.blocks, 0) * block, 3 * j.n) AS words,
+    ('0x' || substr(md5('17|' || coalesce('=' || j.source, '-') || '|=' || j.shard), 1, 15))::BIGINT % ceil(j.n / block)::BIGINT * block AS start
+    FROM j LEFT JOIN k ON j.source IS NOT DISTINCT FROM k.source AND j.shard = k.shard, b),
+e AS (SELECT *, coalesce(sum(size) OVER (PARTITION BY source, lane // 256 ORDER BY lane, ord ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS pos FROM p),
+x AS (SELECT e.*, g.n, words // n AS passes, start, start + words % n AS stop FROM e LEFT JOIN g ON e.source IS NOT DISTINCT FROM g.source AND e.lane // 256 = g.shard)
+SELECT doc_id, size, t.n AS source_size, target, coalesce(passes * size + greatest(0, least(pos + size, stop, x.n) - greatest(pos, start)) + greatest(0, least(pos + size, stop - x.n) - pos), 0)::BIGINT AS taken
+FROM x JOIN t ON x.source IS NOT DISTINCT FROM t.source"""
