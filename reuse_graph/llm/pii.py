@@ -179,8 +179,50 @@ def redact(docs: DataFrame, kinds: tuple[str, ...] = BASE + ADDED, least: float
 
 
 def op5_personal_data(spark, sf_dir: str) -> DataFrame:
+    """Spans of every document; scores holds their percentages in the order of spans."""
     found = find_personal_data(read_table(spark, sf_dir, "documents"))
     count = lambda kind: F.size(F.filter("spans", lambda s: s["kind"] == kind)).cast("long").alias(f"n_{kind}")
     joined = lambda spans: F.array_join(F.transform(spans, lambda s: F.concat_ws(":", s["kind"], s["start"].cast("string"), s["end"].cast("string"))), ",")
     base = F.filter("spans", lambda s: s["kind"].isin(*BASE))
-    return found.select("doc_id", *[count(k) for k in BASE], F.sha2(joined(base).cast("binary"), 256).alias("base_sha256"), joined(F.col("spans")).alias("spans"), F.transform("spans", lambda s: s["score"]).alias("scores"))
+    return found.select("doc_id", *[count(k) for k in BASE], F.sha2(joined(base).cast("binary"), 256).alias("base_sha256"), joined(F.col("spans")).alias("spans"), F.array_join(F.transform("spans", lambda s: F.round(s["score"] * 100).cast("int").cast("string")), ",").alias("scores"))
+
+
+def _sql() -> str:
+    """The same spans by whole-text replacement: every raw match is marked, and what lies between marks gives offsets.
+
+    RE2 has no look-around, so the kinds that need it are cut out more widely and then judged by what is next to them.
+    """
+    raw = {
+        "email": r"[A-Za-z0-9._%+-]+@[A-Za-z0-9-]+(\.[A-Za-z0-9-]+)+",
+        "ip": r"[0-9]+(\.[0-9]+)(\.[0-9]+)(\.[0-9]+)",
+        "card": r"[0-9]([\x20-]?[0-9])+",
+        "phone": r"\+[0-9][\x20().0-9-]+[0-9]",
+        "iban": "[A-Z]{2}[0-9]{2}",
+        "national_id": "[0-9-]+",
+    }
+    kinds = ", ".join(f"({i}, '{k}', {PRIOR[k]}::DOUBLE, '(^|[^\\p{{L}}\\p{{N}}])({'|'.join(CONTEXT[k])})($|[^\\p{{L}}\\p{{N}}])')" for i, k in enumerate(BASE + ADDED))
+    marked = " UNION ALL ".join(f"SELECT r, t, {i} AS k, string_split(regexp_replace(t, '{raw[k]}', chr(57344) || '\\0' || chr(57345), 'g'), chr(57344)) AS ps FROM d" for i, k in enumerate(BASE + ADDED))
+    luhn = "list_sum(list_transform(range(length(g)), lambda x: CASE WHEN x % 2 = 0 THEN g[length(g) - x]::INT WHEN g[length(g) - x]::INT > 4 THEN 2 * g[length(g) - x]::INT - 9 ELSE 2 * g[length(g) - x]::INT END)) % 10 = 0"
+    part = "list_bool_and(list_transform(string_split(s, '.'), lambda x: length(ltrim(x, '0')) <= 3 AND coalesce(TRY_CAST(ltrim(x, '0') AS INT), 0) <= 255))"
+    value = "CASE WHEN ascii(x) < 58 THEN ascii(x) - 48 ELSE ascii(x) - 55 END"
+    turned = "replace(substr(t, a + 5, e - 4), ' ', '') || substr(t, a + 1, 4)"
+    mod97 = f"list_reduce(list_transform(string_split({turned}, ''), lambda x: ({value})::BIGINT), lambda u, v: (CASE WHEN v < 10 THEN u * 10 + v ELSE u * 100 + v END) % 97, 0::BIGINT) = 1"
+    return f"""WITH d AS (SELECT row_number() OVER () AS r, doc_id, coalesce(text, '') AS t FROM documents),
+kinds(k, kind, prior, near) AS (VALUES {kinds}),
+ps AS ({marked}),
+m AS (SELECT r, t, k, string_split(ps[i], chr(57345))[1] AS s, list_sum(list_transform(ps[1:i - 1], lambda x: length(replace(x, chr(57345), ''))))::BIGINT AS a FROM (SELECT *, unnest(range(2, len(ps) + 1)) AS i FROM ps)),
+g AS (SELECT *, regexp_replace(s, '[^0-9]', '', 'g') AS g FROM m),
+plain AS (SELECT r, t, k, a, a + length(s) AS b FROM g WHERE CASE k WHEN 0 THEN true WHEN 1 THEN {part}
+    WHEN 2 THEN length(g) BETWEEN 13 AND 19 AND {luhn} WHEN 3 THEN length(g) BETWEEN 9 AND 15
+    WHEN 5 THEN regexp_full_match(s, '[0-9]{{3}}-[0-9]{{2}}-[0-9]{{4}}') AND s[1:3] NOT IN ('000', '666') AND s[5:6] <> '00' AND s[8:11] <> '0000' ELSE false END),
+begun AS (SELECT r, t, a, unnest(range(15, 65)) AS e FROM m WHERE k = 4 AND (a = 0 OR NOT regexp_full_match(substr(t, a, 1), '[A-Za-z0-9]'))),
+ended AS (SELECT r, t, a, max(e) AS e FROM begun WHERE a + e <= length(t) AND regexp_full_match(substr(t, a + 1, e), '[A-Z]{{2}}[0-9]{{2}}( ?[A-Z0-9]){{11,30}}') AND NOT regexp_full_match(substr(t, a + e + 1, 1), '[A-Za-z0-9]') AND {mod97} GROUP BY r, t, a),
+apart AS (SELECT r, t, list_reduce(list([[a, a + e]] ORDER BY a), lambda u, v: CASE WHEN v[1][1] >= u[len(u)][2] THEN list_concat(u, v) ELSE u END) AS l FROM ended GROUP BY r, t),
+spans AS (SELECT * FROM plain UNION ALL SELECT r, t, 4, x[1], x[2] FROM (SELECT r, t, unnest(l) AS x FROM apart)),
+scored AS (SELECT r, k, kind, a, kind || ':' || a || ':' || b AS span, least(1.0, prior + CASE WHEN regexp_matches(lower(substr(t, greatest(0, a - {REACH}) + 1, b + {REACH} - greatest(0, a - {REACH}))), near) THEN {BOOST} ELSE 0.0 END) AS score FROM spans JOIN kinds USING (k)),
+kept AS (SELECT * FROM scored WHERE k < {len(BASE)} OR score >= {LEAST})
+SELECT doc_id, {", ".join(f"count(*) FILTER (k = {i})::BIGINT AS n_{k}" for i, k in enumerate(BASE))}, sha256(coalesce(string_agg(span, ',' ORDER BY k, a) FILTER (k < {len(BASE)}), '')) AS base_sha256,
+    coalesce(string_agg(span, ',' ORDER BY k, a), '') AS spans, coalesce(string_agg(round(score * 100)::INT::VARCHAR, ',' ORDER BY k, a), '') AS scores FROM d LEFT JOIN kept USING (r) GROUP BY r, doc_id"""
+
+
+ORACLE_SQL = _sql()
