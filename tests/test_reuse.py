@@ -312,3 +312,12 @@ def test_hot_seeds_parted_on_the_cluster_give_the_same_repeats(spark, monkeypatc
     want = repeat_rows(M.repeats(corpus, 2, every_start=every_start))
     assert len(want) > 20
     assert repeat_rows(M.repeats(corpus, 2, every_start=every_start, hot_words=25)) == want
+
+
+def test_a_run_of_one_word_is_one_segment(spark, monkeypatch):
+    """Tails that overlap count their words once: the seed of a long run is not hot, and no round parts it level by level."""
+    rows = [(i, "ABC"[i % 3], " ".join([f"x{i}", *["na"] * (60 + 9 * i), f"y{i}"])) for i in range(4)]
+    corpus, least = make(spark, rows), 5
+    monkeypatch.setattr(M, "_parted", None)
+    found = {" ".join(r["words"]): r["n_docs"] for r in M.repeats(corpus, least, hot_words=500, only="document").collect()}
+    assert found == {g: len(d) for g, d in brute_markers(rows, least).items()} and len(found) > 1
