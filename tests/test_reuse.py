@@ -321,3 +321,11 @@ def test_a_run_of_one_word_is_one_segment(spark, monkeypatch):
     monkeypatch.setattr(M, "_parted", None)
     found = {" ".join(r["words"]): r["n_docs"] for r in M.repeats(corpus, least, hot_words=500, only="document").collect()}
     assert found == {g: len(d) for g, d in brute_markers(rows, least).items()} and len(found) > 1
+
+
+def test_order_by_fingerprints_equals_all_pairs(spark):
+    rng = random.Random(3)
+    texts = {tuple(rng.choice("ab") for _ in range(rng.randrange(3, 14))) for _ in range(60)} | {("a",) * n for n in (3, 5, 6, 12, 13)}
+    found = spark.createDataFrame([(" ".join(t), len(t), list(t)) for t in texts], "marker_id string, n_words long, words array<string>")
+    forms = [{tuple(r) for r in O.marker_order(found, 3, s).collect()} for s in ("seed_index", "all_pairs")]
+    assert forms[0] == forms[1] and len(forms[0]) > 50 and not O.places(found, 3).isEmpty()
