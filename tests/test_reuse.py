@@ -329,3 +329,12 @@ def test_order_by_fingerprints_equals_all_pairs(spark):
     found = spark.createDataFrame([(" ".join(t), len(t), list(t)) for t in texts], "marker_id string, n_words long, words array<string>")
     forms = [{tuple(r) for r in O.marker_order(found, 3, s).collect()} for s in ("seed_index", "all_pairs")]
     assert forms[0] == forms[1] and len(forms[0]) > 50 and not O.places(found, 3).isEmpty()
+
+
+def test_stage_tables_are_made_when_asked_for(spark, monkeypatch):
+    """Coverage needs no order over markers, and the network of substring evidence no memes."""
+    e = N.gather(make(spark, GOLDEN), 2)
+    monkeypatch.setattr(O, "memes", None)
+    assert not N.explain(e).isEmpty()
+    monkeypatch.setattr(O, "marker_order", None)
+    assert N.gather(make(spark, GOLDEN), 2).coverage.count() == 5
