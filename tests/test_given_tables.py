@@ -12,7 +12,7 @@ TABLES = {
 }
 
 
-@pytest.mark.parametrize("name", ["poset_lge", "poset_mce", "recursive_sequence", "source_generator"])
+@pytest.mark.parametrize("name", ["poset_lge", "poset_mce", "recursive_sequence", "source_generator", "synth_er_edges"])
 def test_rows_come_from_the_given_table(spark, tmp_path, name):
     db = duckdb.connect()
     for t, sql in TABLES.items():
