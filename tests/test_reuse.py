@@ -338,3 +338,19 @@ def test_stage_tables_are_made_when_asked_for(spark, monkeypatch):
     assert not N.explain(e).isEmpty()
     monkeypatch.setattr(O, "marker_order", None)
     assert N.gather(make(spark, GOLDEN), 2).coverage.count() == 5
+
+
+def test_sweep_shuffles_anchored_windows_only(spark, tmp_path, monkeypatch):
+    """Counts by length equal those over all windows, which from ten words on are never listed; no copy of the words is written."""
+    from reuse_graph.catalog import methods
+
+    rng = random.Random(4)
+    same = " ".join(f"c{i}" for i in range(70))
+    rows = [(i, f"s{i % 2}", f"{' '.join(f'w{rng.randrange(10**6)}' for _ in range(40))} {same if i < 4 else ''}") for i in range(8)]
+    spark.createDataFrame(rows, "doc_id long, source string, text string").write.parquet(f"{tmp_path}/documents.parquet")
+    every = {n: S.supported_seeds(S.seed_positions(methods.corpus(spark, str(tmp_path)), n)).count() for n in (5, 10, 20, 50, 100)}
+    listed, plain = [], S.seed_positions
+    monkeypatch.setattr(S, "seed_positions", lambda c, n: listed.append(n) or plain(c, n))
+    monkeypatch.setattr(methods, "staged", None)
+    got = {r["min_words"]: r["seeds"] for r in methods.QUERIES["constraint_sweep_l"](spark, str(tmp_path)).collect()}
+    assert got == every == {5: 66, 10: 61, 20: 51, 50: 21, 100: 0} and listed == [5]
