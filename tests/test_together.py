@@ -1,6 +1,10 @@
+import random
+
 import pyarrow as pa
 from pyspark.sql import functions as F
 
+from reuse_graph.operators import candidates as C
+from reuse_graph.operators import cover as V
 from reuse_graph.operators import markers as M
 from reuse_graph.sources import corpus as K
 
@@ -34,3 +38,17 @@ def test_seeds_of_a_part_are_one_call():
     table = pa.table([pa.array(c, t) for c, t in zip(zip(*rows), kinds)], names=["fp1", "fp2", "depth", "doc_id", "outlet", "segment", "at"])
     found = {" ".join(r["words"]): (r["docs"], r["n_outlets"]) for r in M._repeats_of_groups(2, "document")(table).to_pylist()}
     assert found == {"a b c": ([7, 8], 2), "x y z": ([3, 9], 2), "q r": ([7, 8], 2)}
+
+
+def test_sets_are_counted_before_they_carry_names(spark):
+    """Ties in time, an outlet with several documents, its own sightings, missing times and outlets: as item by item."""
+    rng = random.Random(4)
+    rows = [(f"m{rng.randrange(6)}", i, rng.choice(["a", "b", "é", "Z", None]), rng.choice([*range(12), None])) for i in range(120)]
+    rep = spark.createDataFrame(rows, "marker_id string, doc_id long, outlet string, pub_rank long")
+    memes = spark.createDataFrame([(f"m{i}", f"m{i // 2 * 2}") for i in range(6)], "marker_id string, meme_id string")
+    held = rep.join(memes, "marker_id")
+    for on, items, first in (("marker_id", rep, C.earliest(rep)), ("meme_id", held, C.earliest(held, "meme_id"))):
+        listed = V.collapsed(C.source_sets(items, first, on)).collect()
+        sets = C.weighted_sets(items, first, on)
+        counted = sets.groupBy("dst", "sources").agg(F.sum("n").alias("n")).collect()
+        assert sorted((r["dst"], r["sources"], r["n"]) for r in counted) == sorted((r["dst"], r["sources"], r["n"]) for r in listed) and len(listed) > 9
