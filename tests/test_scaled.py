@@ -3,7 +3,9 @@ import random
 from pyspark.sql import functions as F
 
 from reuse_graph.operators import candidates as C
+from reuse_graph.functions import words as W
 from reuse_graph.operators import order as O
+from reuse_graph.plans import network as N
 
 
 def test_reports_of_one_meme_meet_its_sightings_in_many_tasks(spark):
@@ -32,3 +34,34 @@ def test_long_chains_settle_in_few_rounds(spark):
     nodes = spark.createDataFrame([(x,) for x in sorted({x for e in chain for x in e} | {"e"})], "marker_id string")
     found = dict(map(tuple, O.memes(order, nodes, 4).collect()))
     assert found == {x: "c00000" if x[0] == "c" else "d1" if x[0] == "d" else "e" for x in found} and len(found) == n + 4
+
+
+def held_markers(spark, seed: int, least: int = 2, words: str = "abc", twice: bool = False) -> N.Evidence:
+    rng = random.Random(seed)
+    docs = [(i, f"o{rng.randrange(4)}", i, [rng.choice(words) for _ in range(rng.randrange(4, 40))]) for i in range(14)]
+    docs += [(50 + i, f"o{i}", 50 + i, list(words) * 9) for i in range(2)]  # one marker many times in another
+    e = N.gather(spark.createDataFrame(docs, "doc_id long, outlet string, pub_rank long, words array<string>"), least)
+    return N.Evidence(e.corpus.unionByName(e.corpus.filter("doc_id = 51")), e.markers, e.coverage, least) if twice else e
+
+
+def test_homes_tell_the_whole_order(spark):
+    """Against each marker with each; each pair once, and nothing is shuffled behind the documents."""
+    for seed, least, words in ((1, 2, "abc"), (2, 3, "ab"), (3, 2, "a")):
+        e = held_markers(spark, seed, least, words)
+        pairs = O.marker_order(e.markers, least, "all_pairs").collect()
+        assert len(pairs) > 10 and sorted(map(tuple, e.order.collect())) == sorted(map(tuple, pairs))
+    plan = e.homes._jdf.queryExecution().executedPlan().toString().count("Exchange")
+    assert plan == O.marker_order(e.markers, least, "homes", e.homes)._jdf.queryExecution().executedPlan().toString().count("Exchange")
+
+
+def test_kinds_of_containment_without_words(spark):
+    """Against the words themselves; markers of many lengths, runs of one word, two documents with one id."""
+    for seed, least, words, twice in ((1, 2, "abc", False), (2, 3, "ab", False), (3, 2, "a", False), (4, 2, "abc", True)):
+        e = held_markers(spark, seed, least, words, twice)
+        of = {r["marker_id"]: r["words"] for r in e.markers.collect()}
+        kinds = e.compared.select("upper", "lower", W.is_prefix(F.col("l"), F.col("u")), W.is_suffix(F.col("l"), F.col("u")))
+        found = sorted(map(tuple, kinds.collect()))
+        pairs = O.marker_order(e.markers, least, "all_pairs").collect()
+        assert found == sorted((u, l, of[u][: len(of[l])] == of[l], of[u][-len(of[l]) :] == of[l]) for u, l in pairs)
+        assert e.told_apart != twice
+        assert twice or "words" not in e.compared._jdf.queryExecution().optimizedPlan().toString().split("MapInArrow")[0]
