@@ -65,3 +65,22 @@ def test_kinds_of_containment_without_words(spark):
         assert found == sorted((u, l, of[u][: len(of[l])] == of[l], of[u][-len(of[l]) :] == of[l]) for u, l in pairs)
         assert e.told_apart != twice
         assert twice or "words" not in e.compared._jdf.queryExecution().optimizedPlan().toString().split("MapInArrow")[0]
+
+
+def test_pairs_travel_as_hashes_and_lose_no_sighting(spark, monkeypatch):
+    """An order with two markers of one hash goes by name, with the same rows."""
+    rng = random.Random(5)
+    rows = [(f"m{rng.randrange(12)}", i, f"o{rng.randrange(3)}", rng.randrange(50)) for i in range(60)]
+    pairs = [(f"m{a}", f"m{b}") for a in range(14) for b in range(14) if a < b and rng.random() < 0.4]
+    rep, order = spark.createDataFrame(rows, "marker_id string, doc_id long, outlet string, pub_rank long"), spark.createDataFrame(pairs, "upper string, lower string")
+    links = {(m, d, o2, o) for m, d, o, at in rows for up, _, o2, seen in rows if (up == m or (up, m) in pairs) and o != o2 and seen < at}
+    for via in ("order", "all_pairs"):
+        assert sorted(map(tuple, C.explanations(rep, rep, order, via).collect())) == sorted(links)
+    plan = lambda: C.lifted(rep, order)._jdf.queryExecution().optimizedPlan().toString()
+    joined = next(x for x in plan().splitlines() if "strategy=shuffle_hash" in x)
+    assert "xxhash64(upper" in plan() and "Inner" in joined
+    monkeypatch.setattr(C, "hashes_differ", lambda *_: False)
+    for via in ("order", "all_pairs"):
+        assert sorted(map(tuple, C.explanations(rep, rep, order, via).collect())) == sorted(links)
+    assert "xxhash64(" not in plan()
+
