@@ -84,3 +84,12 @@ def test_pairs_travel_as_hashes_and_lose_no_sighting(spark, monkeypatch):
         assert sorted(map(tuple, C.explanations(rep, rep, order, via).collect())) == sorted(links)
     assert "xxhash64(" not in plan()
 
+
+
+def test_markers_of_one_family_have_many_homes(spark):
+    """Documents that all hold the same markers share the work of laying them out."""
+    base = list("abcdefghij")
+    docs = [(i, f"o{i % 3}", i, base[: 4 + j] + [f"x{i}{j}", *base[j:], f"y{i}"]) for i in range(20) for j in (i % 6,)]
+    e = N.gather(spark.createDataFrame(docs, "doc_id long, outlet string, pub_rank long, words array<string>"), 2)
+    own = e.homes.select("doc_id", F.explode("held").alias("h")).filter("h.own").select("doc_id", "h.marker_id").collect()
+    assert len(own) == len({r["marker_id"] for r in own}) == e.markers.count() and len({r["doc_id"] for r in own}) > 4
